@@ -26,8 +26,8 @@ from . import texts as X
 from .common import P, map_arrow, text_hash, written
 from .components import components
 
-N = 3
-THRESHOLD = 0.7
+N = 2
+THRESHOLD = 0.6
 COORDINATES = 128
 DEPTH = 3
 SMALL = 200
