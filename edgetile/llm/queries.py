@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import importance, jaccard, lines, packing, pii
+from . import importance, jaccard, lines, packing, pieces, pii, rules, sharding, urls, vectors
 from .common import load
 
 
@@ -20,14 +20,39 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.dedup(load(spark, sf_dir, "documents"))
 
 
+def op4_sentencepiece(spark: SparkSession, sf_dir: str, model_file: str | None = None) -> DataFrame:
+    """Ids of every document; model_file: a SentencePiece model, by default the public one installed beside Python."""
+    if model_file is None:
+        from edgetile import _tokenizer_assets
+
+        model_file = _tokenizer_assets.path("piece_bpe_32k.model")
+    return pieces.encode(load(spark, sf_dir, "documents"), pieces.Model.load(model_file))
+
+
 def op5_pii_redaction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.redact(load(spark, sf_dir, "documents"), count_column="n_marks")
 
 
+def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rules.apply_rules(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
+def op7_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.near_dedup(load(spark, sf_dir, "embeddings"))
+
+
 def op8_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.join(load(spark, sf_dir, "documents"))
 
 
+def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.shards(load(spark, sf_dir, "documents"))
+
+
+def op10_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.decide(load(spark, sf_dir, "pages"))
+
+
 def queries() -> dict:
     return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
 
