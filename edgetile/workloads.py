@@ -190,7 +190,7 @@ def w12_cliques(spark: SparkSession, d: str) -> DataFrame:
     """Two cliques and a bridge, nodes grouped by clique or interleaved."""
     pairs = [(a, b) for s in (0, 4) for a in range(s, s + 4) for b in range(s, s + 4) if a != b] + [(3, 4)]
     rows = []
-    for name, place in (("grouped", lambda v: v), ("interleaved", lambda v: v % 4 * 2 + v // 4)):
+    for name, place in (("grouped", lambda v: v), ("interleaved", lambda v: v // 2 + v % 2 * 4)):
         e = spark.createDataFrame([(place(a), place(b)) for a, b in pairs], "src bigint, dst bigint").withColumn("weight", F.lit(1.0))
         rows.append(cost.estimates(blocks.tile(e, 8, 4)).select(F.lit(name).alias("order"), "blocks", "edges", "gamma_bits", F.round("entropy_bits", 3).alias("entropy_bits"), "raw_bits"))
     return union(rows)
