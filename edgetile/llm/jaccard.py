@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import texts as X
-from .common import P, map_arrow, text_hash, written
+from .common import P, map_arrow, partitions_for, text_hash, written
 from .components import components
 
 N = 2
@@ -33,6 +33,8 @@ DEPTH = 3
 SMALL = 200
 RECALL = 0.97
 SKETCH_SIGMAS = 3.0
+BLOCK = 2_000  # sets on a side of a square of one node's pairs
+BATCH = 6_000  # sets checked in one task's memory
 
 _MULT = X.mix(np.arange(1, 257, dtype=np.uint64), 11) | np.uint64(1)
 
@@ -124,11 +126,11 @@ def near(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, coordinates:
     for level in range(1, depth + 1):
         shared = written(rows.withColumn("size", F.count("*").over(Window.partitionBy("node"))).where("size > 1"))
         here = shared if level == depth else shared.where(F.col("size") <= small)
-        left = here.select("node", F.col("c1").alias("a1"), F.col("c2").alias("a2"), F.col("n").alias("an"), F.col("s1").alias("x1"), F.col("s2").alias("x2"))
+        left = here.select("node", "size", F.col("c1").alias("a1"), F.col("c2").alias("a2"), F.col("n").alias("an"), F.col("s1").alias("x1"), F.col("s2").alias("x2"))
         right = here.select("node", F.col("c1").alias("b1"), F.col("c2").alias("b2"), F.col("n").alias("bn"), F.col("s1").alias("y1"), F.col("s2").alias("y2"))
         close = (F.least("an", "bn") >= F.lit(threshold) * F.greatest("an", "bn")) & (F.bit_count(F.expr("x1 ^ y1")) + F.bit_count(F.expr("x2 ^ y2")) <= most)
         met = left.join(right, "node").where(((F.col("a1") < F.col("b1")) | ((F.col("a1") == F.col("b1")) & (F.col("a2") < F.col("b2")))) & close)
-        found.append(met.select("a1", "a2", "b1", "b2"))
+        found.append(met.select("a1", "a2", "b1", "b2", F.struct("size", "node").alias("at")))
         big = shared.where(F.col("size") > small)
         if level == depth or big.isEmpty():
             break
@@ -137,38 +139,54 @@ def near(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, coordinates:
     candidates = found[0]
     for more in found[1:]:
         candidates = candidates.union(more)
-    candidates = written(candidates.distinct())
-    # whole sets of the candidates only, from one row a class
-    ends = candidates.select(F.col("a1").alias("h1"), F.col("a2").alias("h2")).union(candidates.select("b1", "b2")).distinct()
-    holders = signed.groupBy("h1", "h2").agg(F.min(F.struct(F.col("id").isNull(), "id", "th")).alias("k")).join(ends, ["h1", "h2"], "left_semi")
-    holders = holders.select("h1", "h2", F.col("k.id").alias("id"), F.col("k.th").alias("th"))
+    candidates = candidates.groupBy("a1", "a2", "b1", "b2").agg(F.max("at").alias("at"))
+    return signed.select("id", "th", "h1", "h2"), written(_verified(docs, signed, candidates, n, threshold))
+
+
+def _verified(docs: DataFrame, signed: DataFrame, candidates: DataFrame, n: int, threshold: float) -> DataFrame:
+    """Candidate pairs of classes with their exact Jaccard, at or above the threshold.
+
+    A pair is checked where its largest common node is: sets of one group of copies then travel once or twice, not once a pair. Nodes
+    are spread over batches by hash; a node of more than BLOCK sets is cut into squares of BLOCK x BLOCK first."""
+    squares = F.ceil(F.col("at.size") / BLOCK)
+    spot = F.xxhash64("at.node", F.pmod(F.xxhash64("a1", "a2"), squares), F.pmod(F.xxhash64("b1", "b2"), squares))
+    placed = written(candidates.select("a1", "a2", "b1", "b2", spot.alias("g")))
+    ends = placed.select(F.explode(F.array(F.struct(F.col("a1").alias("h1"), F.col("a2").alias("h2")), F.struct(F.col("b1").alias("h1"), F.col("b2").alias("h2")))).alias("e"), "g")
+    batches_ = partitions_for(ends.agg(F.approx_count_distinct(F.xxhash64("e", "g"))).first()[0], BATCH)
+    batch = F.pmod("g", F.lit(batches_)).cast("int")
+    where = ends.select("e.h1", "e.h2", batch.alias("g")).groupBy("h1", "h2").agg(F.collect_set("g").alias("gs"))
+    holders = signed.groupBy("h1", "h2").agg(F.min(F.struct(F.col("id").isNull().alias("o"), "id", "th")).alias("k")).join(where, ["h1", "h2"])
+    holders = holders.select("h1", "h2", "gs", F.col("k.id").alias("id"), F.col("k.th").alias("th"))
     texts = docs.select(F.col("doc_id").cast("long").alias(P + "id"), text_hash().alias(P + "th"), F.col("text").alias("t"))
-    whole = holders.join(texts, F.col("id").eqNullSafe(F.col(P + "id")) & (F.col("th") == F.col(P + "th"))).select("h1", "h2", "t").dropDuplicates(["h1", "h2"])
+    whole = holders.join(texts, F.col("id").eqNullSafe(F.col(P + "id")) & (F.col("th") == F.col(P + "th"))).select("h1", "h2", "gs", "t")
 
     def gather(batches):
         for b in batches:
-            for first, data, offsets in X.chunks(b.column(2)):
+            for first, data, offsets in X.chunks(b.column(3)):
                 rows = len(offsets) - 1
                 g, r = X.shingles(data, offsets, n)
-                ends = (X.row_bounds(r, rows) * 8).astype(np.int32)
-                packed = pa.Array.from_buffers(pa.binary(), rows, [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(g.tobytes())])
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(first, rows), b.column(1).slice(first, rows), packed], ["h1", "h2", "g"])
-
-    sets = written(map_arrow(whole, gather, "h1 long, h2 long, g binary"))
-
-    def verify(batches):
-        for b in batches:
-            values = []
-            for x, y in zip(b.column(4), b.column(5)):
-                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                both = len(np.intersect1d(x, y, assume_unique=True))
-                values.append(both / (len(x) + len(y) - both))
-            yield pa.RecordBatch.from_arrays([*b.columns[:4], pa.array(values, pa.float64())], ["a1", "a2", "b1", "b2", "jaccard"])
-
-    first = candidates.join(sets.select(F.col("h1").alias("a1"), F.col("h2").alias("a2"), F.col("g").alias("ga")), ["a1", "a2"])
-    both = first.join(sets.select(F.col("h1").alias("b1"), F.col("h2").alias("b2"), F.col("g").alias("gb")), ["b1", "b2"])
-    checked = map_arrow(both.select("a1", "a2", "b1", "b2", "ga", "gb"), verify, "a1 long, a2 long, b1 long, b2 long, jaccard double")
-    return signed.select("id", "th", "h1", "h2"), written(checked.where(F.col("jaccard") >= threshold))
+                stops = (X.row_bounds(r, rows) * 8).astype(np.int32)
+                packed = pa.Array.from_buffers(pa.binary(), rows, [None, pa.py_buffer(stops.tobytes()), pa.py_buffer(g.tobytes())])
+                yield pa.RecordBatch.from_arrays([*(b.column(k).slice(first, rows) for k in range(3)), packed], ["h1", "h2", "gs", "s"])
+
+    sets = map_arrow(whole, gather, "h1 long, h2 long, gs array<int>, s binary").select(F.explode("gs").alias("g"), "h1", "h2", "s")
+
+    def verify(pairs: pa.Table, held: pa.Table) -> pa.Table:
+        column = held["s"].combine_chunks()
+        at = {k: i for i, k in enumerate(zip(held["h1"].to_pylist(), held["h2"].to_pylist()))}
+        known = [np.frombuffer(x.as_buffer(), np.uint64) for x in column]
+        values = np.zeros(pairs.num_rows)
+        for i, (a1, a2, b1, b2) in enumerate(zip(*(pairs[c].to_pylist() for c in ("a1", "a2", "b1", "b2")))):
+            x, y = known[at[a1, a2]], known[at[b1, b2]]
+            both = np.concatenate([x, y])
+            both.sort()
+            common = int((both[1:] == both[:-1]).sum())
+            values[i] = common / (len(both) - common)
+        hit = np.flatnonzero(values >= threshold)
+        take = pa.array(hit)
+        return pa.table({c: pairs[c].combine_chunks().take(take) for c in ("a1", "a2", "b1", "b2")} | {"jaccard": pa.array(values[hit])})
+
+    return placed.select("a1", "a2", "b1", "b2", batch.alias("g")).groupBy("g").cogroup(sets.groupBy("g")).applyInArrow(verify, "a1 long, a2 long, b1 long, b2 long, jaccard double")
 
 
 def join(docs: DataFrame, **parameters) -> DataFrame:
