@@ -31,7 +31,7 @@ from .common import map_arrow, partitions_for, text_hash, written
 SPACE = "▁"
 UNIGRAM, BPE = 1, 2
 JVM_CHARS = 60
-BLOCK_BYTES = 48 << 20
+BLOCK_BYTES = 12 << 20
 
 
 class Model:
@@ -197,13 +197,21 @@ def _viterbi_fold(e: Column, u: Column) -> Column:
 
 
 def encode_units(distinct: DataFrame, model: Model) -> DataFrame:
-    """(u, ids) of distinct units."""
+    """(u, h, ids) of distinct units; h: the hash that span_hashes gives for the unit in a text."""
     edges = _edges(distinct, model)
     # a unit without any edge has no row there: the left join gives it an empty lattice
     whole = distinct.where(F.length("u") <= JVM_CHARS).join(edges, "u", "left").withColumn("e", F.coalesce("e", F.array().cast(edges.schema["e"].dataType)))
     mask = _bpe_fold(F.col("e"), F.length("u")) if model.kind == BPE else _viterbi_fold(F.col("e"), F.col("u"))
-    path = whole.select("u", F.transform("e", lambda x: F.struct(x["i"].alias("i"), x["j"].alias("j"), x["id"].alias("id"))).alias("e"), mask.alias("m"))
-    return map_arrow(path, _spell(model), "u string, ids binary").union(map_arrow(distinct.where(F.length("u") > JVM_CHARS), _long(model), "u string, ids binary"))
+    path = whole.select("u", F.transform("e", lambda x: F.struct(x["i"].alias("i"), x["j"].alias("j"), x["id"].alias("id"))).alias("edges"), mask.alias("m"))
+    return map_arrow(path, _spell(model), "u string, h long, ids binary").union(map_arrow(distinct.where(F.length("u") > JVM_CHARS), _long(model), "u string, h long, ids binary"))
+
+
+def _hashes(us: pa.Array) -> np.ndarray:
+    """span_hashes of units as they are in a text."""
+    out = [np.zeros(0, np.int64)]
+    for _, data, offsets in prefixed(us, False):
+        out.append(X.span_hashes(data, offsets[:-1], offsets[1:]).view(np.int64))
+    return np.concatenate(out)
 
 
 def _fallback(text: str, model: Model) -> list[int]:
@@ -249,7 +257,7 @@ def _spell(model: Model):
                         got += _fallback(u[p], model)
                         p += 1
                     out.append(np.array(got, np.int32).tobytes())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary())], ["u", "ids"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(_hashes(b.column(0))), pa.array(out, pa.binary())], ["u", "h", "ids"])
 
     return run
 
@@ -264,7 +272,7 @@ def _long(model: Model):
                 for s in merge_path(u, scores, model.kind):
                     got += [scores[s][1]] if s in scores else [x for c in s for x in _fallback(c, model)]
                 out.append(np.array(got, np.int32).tobytes())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary())], ["u", "ids"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(_hashes(b.column(0))), pa.array(out, pa.binary())], ["u", "h", "ids"])
 
     return run
 
@@ -301,12 +309,12 @@ def encode(docs: DataFrame, model: Model, block_bytes: int = BLOCK_BYTES) -> Dat
                     at = mine[at]
                     raw = data.tobytes()
                     words = [raw[x:y].decode().replace(" ", SPACE) for x, y in zip(start[at].tolist(), end[at].tolist())]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), p), pa.int32()), pa.array(hs.view(np.int64)), pa.array(words, pa.string())], ["p", "h", "u"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), p), pa.int32()), pa.array(words, pa.string())], ["p", "u"])
 
-    found = map_arrow(placed, find, "p int, h long, u string")
-    uses = found.groupBy("u").agg(F.collect_set(F.struct("p", "h")).alias("at"))  # a unit's blocks: at most one entry a block
+    found = map_arrow(placed, find, "p int, u string")
+    uses = written(found.groupBy("u").agg(F.collect_set("p").alias("at")))  # a unit's blocks: at most one entry a block
     coded = encode_units(uses.select("u"), model)
-    answers = uses.join(coded, "u").select(F.explode("at").alias("x"), "ids").select("x.p", "x.h", "ids")
+    answers = uses.join(coded, "u").select(F.explode("at").alias("p"), "h", "ids")
 
     def rewrite(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
