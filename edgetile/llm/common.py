@@ -55,6 +55,13 @@ def partitions_for(rows: int, per_partition: int) -> int:
     return max(1, math.ceil(rows / per_partition))
 
 
+def smallest(df: DataFrame, key: Column, rows: int, of: int) -> DataFrame:
+    """At most `rows` rows with the smallest key, a 64-bit hash. of: how many rows there are, more or less; a cut on the hash that leaves
+    a multiple of `rows` keeps what a task sends to the final sort bounded, however many tasks there are."""
+    cut = min(2**63 - 1, -(2**63) + int(min(1.0, 8 * rows / max(of, 1)) * 2**64))
+    return df.withColumn(P + "key", key).where(F.col(P + "key") <= cut).orderBy(P + "key", *[c for c in df.columns]).limit(rows).drop(P + "key")
+
+
 def kth_largest(keys: DataFrame, column: str, k: int) -> float | None:
     """Exact k-th largest double of a column by four counting passes over 16 bits each (no sort, nothing collected but 65,536
     counters). None if k < 1 or the column has fewer than k non-null values."""

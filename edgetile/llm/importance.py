@@ -21,9 +21,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import texts as X
-from .common import P, kth_largest, map_arrow, text_hash, written
+from .common import P, kth_largest, map_arrow, smallest, text_hash, written
 
-BUCKETS = 1 << 14
+BUCKETS = 1 << 11
 LABELLED_ROWS = 20_000  # bound of the labelled sample, the rows with the smallest hash of doc_id
 TEMPERATURE = 0.1
 
@@ -41,7 +41,7 @@ def features(data: np.ndarray, offsets: np.ndarray, buckets: int) -> tuple[np.nd
 def labelled(labels: DataFrame, rows: int = LABELLED_ROWS) -> DataFrame:
     """At most `rows` labelled ids: those with the smallest hash, so the sample doesn't depend on order or partitioning."""
     one = labels.where(F.col("doc_id").isNotNull() & F.col("quality").isNotNull()).groupBy(F.col("doc_id").alias(P + "id")).agg(F.min("quality").alias(P + "q"))
-    return one.orderBy(F.xxhash64(P + "id"), P + "id").limit(rows)
+    return smallest(one, F.xxhash64(P + "id"), rows, labels.count())
 
 
 def fit(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS, rows: int = LABELLED_ROWS) -> np.ndarray:

@@ -26,7 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow, text_hash
+from .common import map_arrow, smallest, text_hash
 
 LABELS = ["O", "EMAIL", "IP", "PHONE", "CARD", "SECRET"]
 TRAIN_DOCS = 3_000
@@ -208,9 +208,10 @@ def marginals(own: np.ndarray, transition: np.ndarray, skip: float, text: str, f
 
 def train(docs: DataFrame, rows: int = TRAIN_DOCS, steps: int = 300) -> tuple[np.ndarray, np.ndarray, float]:
     """(weights: features x labels, transition, skip) from a bounded sample of texts that have candidate tokens."""
-    some = docs.where(F.col("text").rlike("[0-9@=]")).select("text", F.xxhash64("doc_id", text_hash()).alias("o")).orderBy("o", "text").limit(rows)
+    view = docs.select(F.col("text").alias("t"), F.col("doc_id").alias("i"))
+    some = smallest(view, F.xxhash64("i", text_hash("t")), 8 * rows, docs.count()).where(F.col("t").rlike("[0-9@=]")).limit(rows)
     X, Y, pairs, same = [], [], np.ones((len(LABELS),) * 2), np.ones(2)
-    for (text,) in some.select("text").toLocalIterator():
+    for (text,) in some.select("t").toLocalIterator():
         found = tokens(text)
         y = [strict(t, around) for _, _, t, around in found]
         for j, (a, z, t, around) in enumerate(found):

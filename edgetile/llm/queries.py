@@ -57,5 +57,50 @@ def queries() -> dict:
     return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
 
 
+_LINES = f"""
+WITH raw AS MATERIALIZED (SELECT doc_id, unnest(string_split(text, chr(10))) AS l, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS i FROM documents WHERE text IS NOT NULL),
+ln AS MATERIALIZED (SELECT doc_id, i, CAST('0x' || substr(md5(x), 1, 15) AS BIGINT) AS h, length(x) AS n, row_number() OVER (PARTITION BY doc_id ORDER BY i) - 1 AS p, count(*) OVER (PARTITION BY doc_id) AS m
+    FROM (SELECT doc_id, i, trim(l, ' ' || chr(9) || chr(13)) AS x FROM raw) WHERE x <> ''),
+win AS (SELECT doc_id, p AS a, m, least({lines.WINDOW}, m) AS w, min(h) OVER (PARTITION BY doc_id ORDER BY p ROWS BETWEEN CURRENT ROW AND {lines.WINDOW - 1} FOLLOWING) AS low FROM ln),
+marks AS MATERIALIZED (SELECT DISTINCT doc_id, p, h FROM (SELECT doc_id, p, h FROM ln WHERE n >= {lines.LONG_CHARS} UNION ALL
+    SELECT win.doc_id, max(ln.p), low FROM win JOIN ln ON ln.doc_id = win.doc_id AND ln.p >= a AND ln.p < a + w AND ln.h = low WHERE a <= win.m - w GROUP BY win.doc_id, a, low)),
+firsts AS (SELECT h, min({{'d': doc_id, 'p': p}}) AS s FROM marks GROUP BY h HAVING count(*) > 1),
+meet AS MATERIALIZED (SELECT doc_id AS d, s.d AS s, p, p - s.p AS g FROM marks JOIN firsts USING (h) WHERE doc_id <> s.d OR p <> s.p),
+diag AS MATERIALIZED (SELECT d, s, g, x.p, x.i, x.n, x.p - row_number() OVER (PARTITION BY d, s, g ORDER BY x.p) AS run FROM (SELECT DISTINCT d, s, g FROM meet) JOIN ln x ON x.doc_id = d JOIN ln y ON y.doc_id = s AND y.p = x.p - g AND y.h = x.h),
+good AS (SELECT d, s, g, run FROM diag GROUP BY ALL HAVING count(*) >= {lines.WINDOW} OR sum(n) >= {lines.LONG_CHARS} INTERSECT SELECT diag.d, diag.s, diag.g, run FROM diag JOIN meet ON meet.d = diag.d AND meet.s = diag.s AND meet.g = diag.g AND meet.p = diag.p),
+gone AS MATERIALIZED (SELECT DISTINCT d, i FROM diag JOIN good USING (d, s, g, run)),
+kept AS (SELECT doc_id, string_agg(l, chr(10) ORDER BY raw.i) AS t FROM raw LEFT JOIN gone ON d = doc_id AND gone.i = raw.i WHERE gone.i IS NULL GROUP BY doc_id),
+made AS (SELECT doc_id, CASE WHEN trim(regexp_replace(coalesce(t, ''), '\\s', '', 'g')) = '' THEN '' ELSE t END AS t FROM (SELECT DISTINCT d FROM gone) LEFT JOIN kept ON doc_id = d),
+cut AS (SELECT g.d, coalesce(made.t, '') AS t FROM (SELECT DISTINCT d FROM gone) g LEFT JOIN made ON made.doc_id = g.d)
+SELECT doc_id, CASE WHEN cut.d IS NULL THEN text ELSE t END AS text, lang, source, CASE WHEN cut.d IS NULL THEN n_chars ELSE length(t) END AS n_chars FROM documents LEFT JOIN cut ON cut.d = doc_id"""
+
+_VECTORS = f"""
+WITH RECURSIVE e AS MATERIALIZED (SELECT a.vec_id AS u, b.vec_id AS v FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.embedding, b.embedding) >= {vectors.THRESHOLD}),
+r AS (SELECT vec_id, vec_id AS b FROM embeddings UNION SELECT vec_id, v FROM r JOIN e ON u = b)
+SELECT vec_id, min(b) AS component, vec_id = min(b) AS keep FROM r GROUP BY vec_id"""
+
+
+def _url_sql() -> str:
+    host = lambda u: f"regexp_replace(lower(regexp_extract({u}, '^[a-zA-Z]+://([^/?#]*)', 1)), '^(www\\.|m\\.)|:(80|443)$', '', 'g')"
+    norm = lambda u: f"{host(u)} || regexp_replace(regexp_replace(regexp_replace({u}, '^[a-zA-Z]+://[^/?#]*|[?#].*$', '', 'g'), '/$', ''), '\\.html$', '')"
+    rule = lambda u: f"CASE WHEN regexp_matches({u}, '{urls.ALLOW}') THEN 'allow' WHEN regexp_matches({u}, '{urls.BLOCK}') THEN 'block' END"
+    quoted = [x.replace("'", "''") for x in (urls._CANONICAL, urls._CANONICAL_2, urls._REFRESH)]
+    links = ", ".join(f"regexp_extract(html, '{x}', 1)" for x in quoted)
+    return f"""
+WITH RECURSIVE pg AS MATERIALIZED (SELECT page_id, url, html, CASE WHEN length(trim(url)) > 0 THEN md5({norm("url")}) END AS node, CASE WHEN length(trim(url)) > 0 THEN {rule("url")} END AS own_rule FROM pages),
+lk AS (SELECT node, url, unnest([{links}]) AS link FROM pg WHERE node IS NOT NULL AND html IS NOT NULL),
+ab AS (SELECT node, CASE WHEN regexp_matches(link, '^[a-zA-Z]+://') THEN link WHEN link LIKE '//%' THEN 'http:' || link WHEN link LIKE '/%' THEN regexp_extract(url, '^([a-zA-Z]+://[^/?#]*)', 1) || link
+    ELSE regexp_extract(url, '^([a-zA-Z]+://[^?#]*/|[a-zA-Z]+://[^/?#]*)', 1) || CASE WHEN regexp_matches(url, '^[a-zA-Z]+://[^/?#]*$') THEN '/' ELSE '' END || link END AS dest FROM lk WHERE link <> ''),
+tg AS MATERIALIZED (SELECT node, md5({norm("dest")}) AS target, {rule("dest")} AS rule FROM ab),
+e AS (SELECT node AS u, target AS v FROM tg UNION SELECT target, node FROM tg),
+nd AS (SELECT node FROM pg WHERE node IS NOT NULL UNION SELECT target FROM tg),
+r AS (SELECT node, node AS b FROM nd UNION SELECT r.node, v FROM r JOIN e ON u = b),
+cc AS MATERIALIZED (SELECT node, min(b) AS component FROM r GROUP BY node),
+cl AS (SELECT component, bool_or(rule = 'allow') AS yes, bool_or(rule = 'block') AS no FROM (SELECT node, own_rule AS rule FROM pg UNION ALL SELECT target, rule FROM tg) JOIN cc USING (node) WHERE rule IS NOT NULL GROUP BY component)
+SELECT page_id, url, component, own_rule, coalesce(d = 'block', false) AS blocked, CASE WHEN d IS NULL THEN NULL WHEN own_rule = d THEN d ELSE 'alias of ' || d END AS reason
+FROM (SELECT pg.*, cc.component, CASE WHEN yes THEN 'allow' WHEN no THEN 'block' END AS d FROM pg LEFT JOIN cc USING (node) LEFT JOIN cl USING (component))"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """SQL of the operators whose rows SQL can give; the others are held against brute force in tests."""
+    return {"op3_line_dedup": _LINES, "op7_embedding_near_dedup": _VECTORS, "op10_url_filters": _url_sql()}

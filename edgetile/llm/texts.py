@@ -10,7 +10,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-CHUNK = 2 << 20  # bytes of text handled at once; one longer document is a chunk of its own
+CHUNK = 1 << 20  # bytes of text handled at once; one longer document is a chunk of its own
 _B = np.uint64(0x9E3779B97F4A7C15)
 _BI = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _pow = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
