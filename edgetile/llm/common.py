@@ -56,10 +56,11 @@ def partitions_for(rows: int, per_partition: int) -> int:
 
 
 def smallest(df: DataFrame, key: Column, rows: int, of: int) -> DataFrame:
-    """At most `rows` rows with the smallest key, a 64-bit hash. of: how many rows there are, more or less; a cut on the hash that leaves
-    a multiple of `rows` keeps what a task sends to the final sort bounded, however many tasks there are."""
+    """The rows with the `rows` smallest keys, a 64-bit hash (equal rows stay together). of: how many rows there are, more or less. The last of
+    these keys is found on keys alone, after a cut on the hash that leaves a multiple of `rows`; the rows themselves are only filtered."""
     cut = min(2**63 - 1, -(2**63) + int(min(1.0, 8 * rows / max(of, 1)) * 2**64))
-    return df.withColumn(P + "key", key).where(F.col(P + "key") <= cut).orderBy(P + "key", *[c for c in df.columns]).limit(rows).drop(P + "key")
+    last = df.select(key.alias(P + "key")).where(F.col(P + "key") <= cut).orderBy(P + "key").limit(rows).agg(F.max(P + "key")).first()[0]
+    return df.where(key <= last) if last is not None else df.limit(0)
 
 
 def kth_largest(keys: DataFrame, column: str, k: int) -> float | None:

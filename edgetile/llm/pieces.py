@@ -10,8 +10,8 @@ broadcast), the edges found are grouped by unit, and a Spark higher-order aggreg
 
 Characters that no piece covers become byte pieces. Units of more than 60 characters are folded by the same rules outside the JVM.
 
-Documents are moved once, into blocks by a hash of the row; a block's distinct units meet the encoded units by a join on the unit, and a
-block's documents are then rewritten from the block's own units. Result: doc_id, ids. Defined results: null gives null, empty an empty list;
+Documents are never moved. They fall into blocks by the file they are read from; each distinct unit carries the blocks that use it, and the
+encoded units are written to the shared folder by block, where the task that rewrites a block's documents reads them. Result: doc_id, ids. Defined results: null gives null, empty an empty list;
 equal rows get equal results; a text keeps every byte: decode(encode(x)) is x (with U+2581, which the model has for space, read as space);
 an empty table gives an empty one; extra columns are not read. There is no normalisation, as in the model given.
 """
@@ -19,19 +19,22 @@ an empty table gives an empty one; extra columns are not read. There is no norma
 from __future__ import annotations
 
 import heapq
+import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import texts as X
-from .common import map_arrow, partitions_for, text_hash, written
+from .common import map_arrow, partitions_for, shared_dir, written
 
 SPACE = "▁"
 UNIGRAM, BPE = 1, 2
 JVM_CHARS = 60
-BLOCK_BYTES = 12 << 20
+BLOCK_BYTES = 64 << 20
+SPAN = 256 << 20  # a larger file is several blocks
 
 
 class Model:
@@ -90,8 +93,6 @@ def units(data: np.ndarray, offsets: np.ndarray, joins: np.ndarray) -> tuple[np.
 
 def prefixed(texts: pa.Array, prefix: bool):
     """chunks() of the texts with the model's leading space before each text that isn't empty and U+2581 read as a space."""
-    import pyarrow.compute as pc
-
     if texts.null_count:
         texts = texts.fill_null("")
     if pc.any(pc.match_substring(texts, SPACE)).as_py():
@@ -197,13 +198,16 @@ def _viterbi_fold(e: Column, u: Column) -> Column:
 
 
 def encode_units(distinct: DataFrame, model: Model) -> DataFrame:
-    """(u, h, ids) of distinct units; h: the hash that span_hashes gives for the unit in a text."""
+    """(u, at, h, ids) of distinct units; h: the hash that span_hashes gives for the unit in a text; at is carried along."""
+    if "at" not in distinct.columns:
+        distinct = distinct.withColumn("at", F.array(F.lit(0)))
     edges = _edges(distinct, model)
     # a unit without any edge has no row there: the left join gives it an empty lattice
     whole = distinct.where(F.length("u") <= JVM_CHARS).join(edges, "u", "left").withColumn("e", F.coalesce("e", F.array().cast(edges.schema["e"].dataType)))
     mask = _bpe_fold(F.col("e"), F.length("u")) if model.kind == BPE else _viterbi_fold(F.col("e"), F.col("u"))
-    path = whole.select("u", F.transform("e", lambda x: F.struct(x["i"].alias("i"), x["j"].alias("j"), x["id"].alias("id"))).alias("edges"), mask.alias("m"))
-    return map_arrow(path, _spell(model), "u string, h long, ids binary").union(map_arrow(distinct.where(F.length("u") > JVM_CHARS), _long(model), "u string, h long, ids binary"))
+    path = whole.select("u", F.transform("e", lambda x: F.struct(x["i"].alias("i"), x["j"].alias("j"), x["id"].alias("id"))).alias("edges"), mask.alias("m"), "at")
+    schema = "u string, at array<int>, h long, ids binary"
+    return map_arrow(path, _spell(model), schema).union(map_arrow(distinct.where(F.length("u") > JVM_CHARS).select("u", "at"), _long(model), schema))
 
 
 def _hashes(us: pa.Array) -> np.ndarray:
@@ -257,7 +261,7 @@ def _spell(model: Model):
                         got += _fallback(u[p], model)
                         p += 1
                     out.append(np.array(got, np.int32).tobytes())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(_hashes(b.column(0))), pa.array(out, pa.binary())], ["u", "h", "ids"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(3), pa.array(_hashes(b.column(0))), pa.array(out, pa.binary())], ["u", "at", "h", "ids"])
 
     return run
 
@@ -272,31 +276,84 @@ def _long(model: Model):
                 for s in merge_path(u, scores, model.kind):
                     got += [scores[s][1]] if s in scores else [x for c in s for x in _fallback(c, model)]
                 out.append(np.array(got, np.int32).tobytes())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(_hashes(b.column(0))), pa.array(out, pa.binary())], ["u", "h", "ids"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(_hashes(b.column(0))), pa.array(out, pa.binary())], ["u", "at", "h", "ids"])
 
     return run
 
 
-def encode(docs: DataFrame, model: Model, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """(doc_id, ids) of every row."""
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+def _dictionary(path: str, block: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(sorted hashes, ends, ids) of a block's units, read from the shared folder by the task that rewrites the block."""
+    import pyarrow.parquet as pq
+    from pyarrow import fs
+
+    system, root = fs.FileSystem.from_uri(path)
+    folder = f"{root}/p={block}"
+    if system.get_file_info(folder).type == fs.FileType.NotFound:
+        return np.zeros(0, np.uint64), np.zeros(1, np.int64), np.zeros(0, np.int32)
+    t = pq.read_table(folder, columns=["h", "ids"], filesystem=system, partitioning=None)
+    h = t["h"].to_numpy().view(np.uint64)
+    order = np.argsort(h)
+    packed = t["ids"].combine_chunks().take(pa.array(order))
+    packed = packed.chunk(0) if isinstance(packed, pa.ChunkedArray) else packed
+    ends = np.frombuffer(packed.buffers()[1], np.int32)[packed.offset : packed.offset + len(packed) + 1].astype(np.int64) // 4
+    flat = np.frombuffer(packed.buffers()[2], np.int32) if packed.buffers()[2] else np.zeros(0, np.int32)
+    return h[order], ends, flat
+
+
+def _rewritten(texts: pa.Array, model: Model, joins: np.ndarray, known: tuple[np.ndarray, np.ndarray, np.ndarray], scores: dict) -> pa.Array:
+    h, ends, flat = known
+    out = []
+    for _, data, offsets in prefixed(texts, model.prefix):
+        start, end, row = units(data, offsets, joins)
+        rows = len(offsets) - 1
+        own = X.span_hashes(data, start, end) if len(start) else np.zeros(0, np.uint64)
+        at = np.searchsorted(h, own)
+        here = np.zeros(len(own), bool)
+        here[at < len(h)] = h[at[at < len(h)]] == own[at < len(h)]
+        use_ends, use_flat = ends, flat
+        if not here.all():  # units that the block's table lacks (a file split otherwise than before): encoded on the spot, exactly
+            lost, first = np.unique(own[~here], return_index=True)
+            spots = np.flatnonzero(~here)[first]
+            raw = data.tobytes()
+            extra = []
+            for x, y in zip(start[spots].tolist(), end[spots].tolist()):
+                got: list[int] = []
+                for s in merge_path(raw[x:y].decode().replace(" ", SPACE), scores, model.kind):
+                    got += [scores[s][1]] if s in scores else [i for c in s for i in _fallback(c, model)]
+                extra.append(got)
+            use_flat = np.concatenate([flat, np.array([i for e in extra for i in e], np.int32)])
+            use_ends = np.concatenate([ends, ends[-1] + np.cumsum([len(e) for e in extra])])
+            at = np.where(here, at, len(h) + np.searchsorted(lost, own))
+        n = use_ends[at + 1] - use_ends[at]
+        stop = np.cumsum(n)
+        take = np.arange(int(stop[-1]) if len(stop) else 0) - np.repeat(stop - n, n) + np.repeat(use_ends[at], n)
+        counts = np.bincount(row, n, rows).astype(np.int64) if len(row) else np.zeros(rows, np.int64)
+        out.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]), pa.int32()), pa.array(use_flat[take], pa.int32())))
+    return pa.concat_arrays(out) if out else pa.array([], pa.list_(pa.int32()))
+
+
+def encode(docs: DataFrame, model: Model, scanned: bool = False, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """(doc_id, ids) of every row. scanned: docs is a plain scan of files, which need not be written first."""
+    spark = docs.sparkSession
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("t"))
+    rows = rows if scanned else written(rows)
+    size = rows.agg(F.sum(F.octet_length("t"))).first()[0] or 0
     blocks = partitions_for(size, block_bytes)
+    spot = F.pmod(F.xxhash64(F.input_file_name(), F.floor(F.input_file_block_start() / SPAN)), F.lit(blocks)).cast("int")
+    rows = rows.select("doc_id", "t", spot.alias("p"))
     joins, prefix = model.may_join(), model.prefix
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("t"), F.pmod(F.xxhash64("doc_id", text_hash()), F.lit(blocks)).cast("int").alias("p"))
-    parts = max(blocks, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    placed = rows.repartition(parts, "p")
 
     def find(batches):
         seen: dict[int, np.ndarray] = {}
         for b in batches:
-            block = np.asarray(b.column(2))
-            for first, data, offsets in prefixed(b.column(1), prefix):
-                data = data.copy() if len(data) else data
+            block = np.asarray(b.column(1))
+            for first, data, offsets in prefixed(b.column(0), prefix):
                 start, end, row = units(data, offsets, joins)
                 if not len(start):
                     continue
                 h = X.span_hashes(data, start, end)
                 ps = block[first + row]
+                raw = data.tobytes()
                 for p in np.unique(ps):
                     mine = np.flatnonzero(ps == p)
                     hs, at = np.unique(h[mine], return_index=True)
@@ -307,44 +364,31 @@ def encode(docs: DataFrame, model: Model, block_bytes: int = BLOCK_BYTES) -> Dat
                     else:
                         seen[int(p)] = hs
                     at = mine[at]
-                    raw = data.tobytes()
                     words = [raw[x:y].decode().replace(" ", SPACE) for x, y in zip(start[at].tolist(), end[at].tolist())]
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), p), pa.int32()), pa.array(words, pa.string())], ["p", "u"])
 
-    found = map_arrow(placed, find, "p int, u string")
-    uses = written(found.groupBy("u").agg(F.collect_set("p").alias("at")))  # a unit's blocks: at most one entry a block
-    coded = encode_units(uses.select("u"), model)
-    answers = uses.join(coded, "u").select(F.explode("at").alias("p"), "h", "ids")
-
-    def rewrite(left: pa.Table, right: pa.Table) -> pa.Table:
-        if not left.num_rows:
-            return pa.table({"doc_id": pa.array([], pa.int64()), "ids": pa.array([], pa.list_(pa.int32()))})
-        h = right["h"].to_numpy().view(np.uint64) if right.num_rows else np.zeros(0, np.uint64)
-        order = np.argsort(h)
-        h = h[order]
-        packed = right["ids"].combine_chunks().take(pa.array(order)) if right.num_rows else pa.array([], pa.binary())
-        packed = packed.chunk(0) if isinstance(packed, pa.ChunkedArray) else packed
-        ends = np.frombuffer(packed.buffers()[1], np.int32)[packed.offset : packed.offset + len(packed) + 1] // 4 if len(packed) else np.zeros(1, np.int32)
-        flat = np.frombuffer(packed.buffers()[2], np.int32) if len(packed) and packed.buffers()[2] else np.zeros(0, np.int32)
-        texts = left["t"].combine_chunks()
-        pieces = []
-        for _, data, offsets in prefixed(texts, prefix):
-            start, end, row = units(data, offsets, joins)
-            at = np.searchsorted(h, X.span_hashes(data, start, end)) if len(start) else np.zeros(0, np.int64)
-            n = (ends[at + 1] - ends[at]).astype(np.int64) if len(at) else np.zeros(0, np.int64)
-            stop = np.cumsum(n)
-            take = np.arange(int(stop[-1]) if len(stop) else 0) - np.repeat(stop - n, n) + np.repeat(ends[at].astype(np.int64) if len(at) else n, n)
-            counts = np.bincount(row, n, len(offsets) - 1).astype(np.int64) if len(row) else np.zeros(len(offsets) - 1, np.int64)
-            pieces.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]), pa.int32()), pa.array(flat[take], pa.int32())))
-        ids = pa.chunked_array(pieces, pa.list_(pa.int32())).combine_chunks()
-        ids = ids.chunk(0) if isinstance(ids, pa.ChunkedArray) else ids
-        if texts.null_count:
-            import pyarrow.compute as pc
-
-            ids = pc.if_else(texts.is_null(), pa.nulls(len(ids), ids.type), ids)
-        return pa.table({"doc_id": left["doc_id"].combine_chunks(), "ids": ids})
-
-    return placed.groupBy("p").cogroup(answers.groupBy("p")).applyInArrow(rewrite, "doc_id long, ids array<int>")
+    found = map_arrow(rows.select("t", "p"), find, "p int, u string")
+    uses = found.groupBy("u").agg(F.collect_set("p").alias("at"))  # the blocks of a unit: no more than there are blocks
+    path = f"{shared_dir(spark)}/units-{uuid.uuid4().hex}"
+    coded = encode_units(uses, model).select(F.explode("at").alias("p"), "h", "ids")
+    coded.repartition("p").write.partitionBy("p").parquet(path)
+
+    def rewrite(batches):
+        last, known = None, None
+        scores = {p: (s, i) for p, s, i in model.pieces}
+        for b in batches:
+            block = np.asarray(b.column(2))
+            edges = np.concatenate([[0], np.flatnonzero(np.diff(block)) + 1, [len(block)]]) if len(block) else np.zeros(1, np.int64)
+            for a, z in zip(edges[:-1].tolist(), edges[1:].tolist()):
+                if block[a] != last:
+                    last, known = block[a], _dictionary(path, int(block[a]))
+                texts = b.column(1).slice(a, z - a)
+                ids = _rewritten(texts, model, joins, known, scores)
+                if texts.null_count:
+                    ids = pc.if_else(texts.is_null(), pa.nulls(len(ids), ids.type), ids)
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(a, z - a), ids], ["doc_id", "ids"])
+
+    return map_arrow(rows, rewrite, "doc_id long, ids array<int>")
 
 
 def decode(coded: DataFrame, model: Model, ids: str = "ids") -> DataFrame:

@@ -8,7 +8,7 @@ that rewards equal labels, however far apart they are. Labels are the maximum of
 A token without a digit, @ or = is observed as O: it takes part through its shape and the transition potentials of its neighbours, and no
 message need be computed for it, which is exact and leaves few nodes a document.
 
-The weights are trained here, by gradient steps on the pseudo-likelihood of tokens of at most TRAIN_DOCS documents that have such tokens (those with the
+The weights are trained here, by gradient steps on the pseudo-likelihood of about TRAIN_TOKENS such tokens in at most TRAIN_DOCS documents (those with the
 smallest hash of doc_id and text), labelled by strict patterns; the field then also catches what strict patterns miss.
 
 Defined results: each labelled token's core (without surrounding quotes and punctuation, and after a leading name=) becomes [LABEL], a run of one
@@ -29,7 +29,8 @@ from pyspark.sql import functions as F
 from .common import map_arrow, smallest, text_hash
 
 LABELS = ["O", "EMAIL", "IP", "PHONE", "CARD", "SECRET"]
-TRAIN_DOCS = 3_000
+TRAIN_DOCS = 24_000
+TRAIN_TOKENS = 20_000
 ROUNDS = 8
 _TOKEN = re.compile(r"(?<!\S)\S*?[0-9@=]\S*")
 _EDGE = "\"'`.,;:!?<>[]{}|*#%$&"
@@ -208,10 +209,12 @@ def marginals(own: np.ndarray, transition: np.ndarray, skip: float, text: str, f
 
 def train(docs: DataFrame, rows: int = TRAIN_DOCS, steps: int = 300) -> tuple[np.ndarray, np.ndarray, float]:
     """(weights: features x labels, transition, skip) from a bounded sample of texts that have candidate tokens."""
-    view = docs.select(F.col("text").alias("t"), F.col("doc_id").alias("i"))
-    some = smallest(view, F.xxhash64("i", text_hash("t")), 8 * rows, docs.count()).where(F.col("t").rlike("[0-9@=]")).limit(rows)
+    view = docs.select(F.col("text").alias("t"), F.xxhash64("doc_id", text_hash()).alias("k"))
+    some = smallest(view, F.col("k"), rows, docs.count()).where(F.col("t").rlike("[0-9@=]")).orderBy("k", "t")
     X, Y, pairs, same = [], [], np.ones((len(LABELS),) * 2), np.ones(2)
-    for (text,) in some.select("t").toLocalIterator():
+    for text, _ in some.toLocalIterator():
+        if len(X) >= TRAIN_TOKENS:
+            break
         found = tokens(text)
         y = [strict(t, around) for _, _, t, around in found]
         for j, (a, z, t, around) in enumerate(found):

@@ -26,7 +26,7 @@ def op4_sentencepiece(spark: SparkSession, sf_dir: str, model_file: str | None =
         from edgetile import _tokenizer_assets
 
         model_file = _tokenizer_assets.path("piece_bpe_32k.model")
-    return pieces.encode(load(spark, sf_dir, "documents"), pieces.Model.load(model_file))
+    return pieces.encode(load(spark, sf_dir, "documents"), pieces.Model.load(model_file), scanned=True)
 
 
 def op5_pii_redaction(spark: SparkSession, sf_dir: str) -> DataFrame:
