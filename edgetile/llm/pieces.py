@@ -43,6 +43,7 @@ class Model:
     def __init__(self, pieces: list[tuple[str, float, int]], byte_ids: list[int] | None, unknown: int, kind: int, prefix: bool):
         self.pieces = [(p, s, i) for p, s, i in pieces if p]
         self.byte_ids, self.unknown, self.kind, self.prefix = byte_ids, unknown, kind, prefix
+        self.single = {p: i for p, _, i in self.pieces if len(p) == 1}
         self.longest = max((len(p) for p, _, _ in self.pieces), default=1)
 
     @classmethod
@@ -144,15 +145,25 @@ def merge_path(unit: str, scores: dict[str, tuple[float, int]], kind: int) -> li
     return out
 
 
-def _edges(distinct: DataFrame, model: Model) -> DataFrame:
-    """(u, e): the lattice edges of every unit of at most JVM_CHARS characters: i, j, score, id."""
-    u = distinct.where(F.length("u") <= JVM_CHARS)
-    spans = u.select("u", F.posexplode(F.sequence(F.lit(1), F.length("u"))).alias("p", "j"))
-    spans = spans.select("u", "j", F.explode(F.sequence(F.greatest(F.lit(0), F.col("j") - model.longest), F.col("j") - 1)).alias("i"))
-    spans = spans.select("u", "i", "j", F.expr("substring(u, i + 1, j - i)").alias("s"))
+def _lattice(distinct: DataFrame, model: Model) -> DataFrame:
+    """(u, at, e): each unit of at most JVM_CHARS characters with its lattice edges (score, o, i, j, id). An empty substring stands for the unit
+    itself, so that one without edges has a row too. A BPE model's single characters are no merges and need no edge."""
+    least = 2 if model.kind == BPE else 1
+    n = F.length("u")
+    spans = F.flatten(
+        F.transform(
+            F.sequence(F.lit(0), n - least),
+            lambda i: F.transform(F.sequence(i + least, F.least(n, i + model.longest)), lambda j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))),
+        )
+    )
+    none = F.array(F.struct(F.lit(0).alias("i"), F.lit(0).alias("j")))
+    rows = distinct.where(n <= JVM_CHARS).select("u", "at", F.explode(F.when(n >= least, F.concat(none, spans)).otherwise(none)).alias("x"))
+    rows = rows.select("u", "at", F.col("x.i").alias("i"), F.col("x.j").alias("j"), F.expr("substring(u, x.i + 1, x.j - x.i)").alias("s"))
     pieces = model.table(distinct.sparkSession).select(F.col("piece").alias("s"), "score", "id")
-    found = spans.join(F.broadcast(pieces), "s")  # the vocabulary: fixed size
-    return found.groupBy("u").agg(F.collect_list(F.struct("score", (-F.col("i")).alias("o"), F.col("i").cast("int").alias("i"), F.col("j").cast("int").alias("j"), "id")).alias("e"))
+    pieces = pieces.union(distinct.sparkSession.createDataFrame([("", 0.0, -1)], pieces.schema))
+    found = rows.join(F.broadcast(pieces), "s")  # the vocabulary: fixed size
+    edge = F.when(F.col("j") > 0, F.struct("score", (-F.col("i")).alias("o"), "i", "j", "id"))
+    return found.groupBy("u").agg(F.collect_list(edge).alias("e"), F.first("at").alias("at"))
 
 
 def _bpe_fold(e: Column, n: Column) -> Column:
@@ -201,9 +212,7 @@ def encode_units(distinct: DataFrame, model: Model) -> DataFrame:
     """(u, at, h, ids) of distinct units; h: the hash that span_hashes gives for the unit in a text; at is carried along."""
     if "at" not in distinct.columns:
         distinct = distinct.withColumn("at", F.array(F.lit(0)))
-    edges = _edges(distinct, model)
-    # a unit without any edge has no row there: the left join gives it an empty lattice
-    whole = distinct.where(F.length("u") <= JVM_CHARS).join(edges, "u", "left").withColumn("e", F.coalesce("e", F.array().cast(edges.schema["e"].dataType)))
+    whole = _lattice(distinct, model)
     mask = _bpe_fold(F.col("e"), F.length("u")) if model.kind == BPE else _viterbi_fold(F.col("e"), F.col("u"))
     path = whole.select("u", F.transform("e", lambda x: F.struct(x["i"].alias("i"), x["j"].alias("j"), x["id"].alias("id"))).alias("edges"), mask.alias("m"), "at")
     schema = "u string, at array<int>, h long, ids binary"
@@ -219,6 +228,9 @@ def _hashes(us: pa.Array) -> np.ndarray:
 
 
 def _fallback(text: str, model: Model) -> list[int]:
+    """Ids of a character that no edge covers: its own piece, or its bytes."""
+    if text in model.single:
+        return [model.single[text]]
     return [model.byte_ids[b] for b in text.encode()] if model.byte_ids else [model.unknown]
 
 
