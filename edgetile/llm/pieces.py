@@ -33,6 +33,7 @@ from .common import map_arrow, partitions_for, shared_dir, written
 SPACE = "▁"
 UNIGRAM, BPE = 1, 2
 JVM_CHARS = 60
+SLICE_ROWS = 512
 BLOCK_BYTES = 64 << 20
 SPAN = 256 << 20  # a larger file is several blocks
 
@@ -93,14 +94,18 @@ def units(data: np.ndarray, offsets: np.ndarray, joins: np.ndarray) -> tuple[np.
 
 
 def prefixed(texts: pa.Array, prefix: bool):
-    """chunks() of the texts with the model's leading space before each text that isn't empty and U+2581 read as a space."""
-    if texts.null_count:
-        texts = texts.fill_null("")
-    if pc.any(pc.match_substring(texts, SPACE)).as_py():
-        texts = pc.replace_substring(texts, SPACE, " ")
-    if prefix:
-        texts = pc.if_else(pc.equal(texts, ""), "", pc.binary_join_element_wise(" ", texts, ""))
-    return X.chunks(texts)
+    """chunks() of the texts with the model's leading space before each text that isn't empty and U+2581 read as a space. A few hundred rows are
+    copied at a time."""
+    for a in range(0, len(texts), SLICE_ROWS):
+        part = texts.slice(a, SLICE_ROWS)
+        if part.null_count:
+            part = part.fill_null("")
+        if pc.any(pc.match_substring(part, SPACE)).as_py():
+            part = pc.replace_substring(part, SPACE, " ")
+        if prefix:
+            part = pc.if_else(pc.equal(part, ""), "", pc.binary_join_element_wise(" ", part, ""))
+        for first, data, offsets in X.chunks(part):
+            yield a + first, data, offsets
 
 
 def merge_path(unit: str, scores: dict[str, tuple[float, int]], kind: int) -> list[str]:
