@@ -50,7 +50,8 @@ def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return urls.decide(load(spark, sf_dir, "pages"))
+    block = urls.listed(urls.BLOCKED_DOMAINS, urls.BLOCKED_HOST_WORDS, urls.BLOCKED_PATH_WORDS)
+    return urls.decide(load(spark, sf_dir, "pages"), block, urls.listed(urls.ALLOWED_DOMAINS))
 
 
 def queries() -> dict:

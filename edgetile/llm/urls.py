@@ -7,18 +7,30 @@ class with a blocked member is blocked, else it stays undecided, which is not bl
 whose canonical link names a blocked URL is blocked.
 
 Result: page_id, url, component (the smallest md5 of a normal form in it), own_rule (allow, block or null), blocked, reason (allow, block
-or alias of one, or null). Defined results: null and blank URLs are alone in a component of null and never blocked; null or empty HTML has no
+or alias of one, or null). The registered query blocks and allows by the tables BLOCKED_DOMAINS, BLOCKED_HOST_WORDS, BLOCKED_PATH_WORDS and
+ALLOWED_DOMAINS; the query string takes no part there. Defined results: null and blank URLs are alone in a component of null and never blocked; null or empty HTML has no
 link; equal rows are each decided; an empty table gives an empty one; extra columns are not read.
 """
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import written
 from .components import components
 
+#: A domain stands for itself and its subdomains, gov and edu for all below them.
+BLOCKED_DOMAINS = tuple(f"{name}.example.{top}" for name in ("ads-track", "adult-x", "casino-win", "cheap-pills", "free-bets", "spam-farm") for top in ("com", "net", "org"))
+#: Whole words of the host or path, between any other characters than letters and digits.
+BLOCKED_PATH_WORDS = ("casino", "casinos", "cialis", "porn", "porno", "viagra", "warez", "xxx")
+BLOCKED_HOST_WORDS = (*BLOCKED_PATH_WORDS, "betting", "escorts", "gambling", "jackpot", "poker", "roulette")
+#: Reference works and public bodies, which write on blocked words.
+ALLOWED_DOMAINS = ("ac.uk", "archive.org", "edu", "europa.eu", "gov", "gov.uk", "who.int", "wikimedia.org", "wikipedia.org", "wiktionary.org")
+
+#: The defaults of decide(): a stand-in rule, in which the registered query has no part.
 BLOCK = r"[?&]utm_source="
 ALLOW = r"/en/[0-9]*0\.html$"
 _CANONICAL = r"(?i)<link[^>]*rel=[\"']?canonical[\"']?[^>]*href=[\"']?([^\"'\s>]+)"
@@ -45,6 +57,19 @@ def absolute(link: Column, base: Column) -> Column:
     )
 
 
+def listed(domains: tuple[str, ...] = (), host_words: tuple[str, ...] = (), path_words: tuple[str, ...] = ()) -> str:
+    """A pattern (of Java and RE2) for the URLs on the domains or with one of the words; without any it matches nothing."""
+    any_of = lambda x: "(?:" + "|".join(re.escape(v.lower()) for v in x) + ")"
+    parts = []
+    if domains:
+        parts.append(rf"(?:[^/?#@]*@)?(?:[^/?#@]*\.)?{any_of(domains)}\.?(?::[0-9]*)?(?:[/?#]|$)")
+    if host_words:
+        parts.append(rf"(?:[^/?#@]*@)?(?:[^/?#@]*[^a-z0-9/?#@])?{any_of(host_words)}(?:[^a-z0-9/?#@][^/?#@]*)?(?:[/?#]|$)")
+    if path_words:
+        parts.append(rf"[^/?#]*/(?:[^?#]*[^a-z0-9?#])?{any_of(path_words)}(?:[^a-z0-9]|$)")
+    return rf"(?i)^\s*(?:[a-z][a-z0-9+.-]*:)?//(?:{'|'.join(parts)})" if parts else r"[^\s\S]"
+
+
 def rule(url: Column, block: str, allow: str) -> Column:
     return F.when(url.rlike(allow), F.lit("allow")).when(url.rlike(block), F.lit("block"))
 

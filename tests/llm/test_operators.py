@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from edgetile.llm import common, components, importance, jaccard, lines, packing, pieces, pii, rules, sharding, urls, vectors
+from edgetile.llm import common, components, importance, jaccard, lines, packing, pieces, pii, queries, rules, sharding, urls, vectors
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
 #: names that operators use inside, as a user's columns
@@ -437,6 +437,23 @@ def test_url_classes(spark):
     assert urls.decide(df.limit(0)).count() == 0
 
 
+def test_url_tables(spark, tmp_path):
+    blocked = [
+        "http://casino-win.example.com/en/1", "https://m.cheap-pills.example.org/en/10.html", "HTTPS://User@WWW.Free-Bets.Example.NET:443", "//a.b.spam-farm.example.com?x", "http://adult-x.example.net./", "http://my-casino.test/", "http://blog.test/best/online_casino-tips.html", "http://poker.test#top",
+    ]
+    free = [
+        "http://news.test/en/1?utm_source=feed", "http://news.test/en/20.html", "http://notcasino-win.test/x", "http://cheap-pills.example.com.news.test/", "http://news.test/q?u=http://casino-win.example.com/", "http://casino-win.example.com@news.test/", "http://casinoguide.test/", "http://news.test/x#casino", "http://news.test/poker", None, " ",
+    ]
+    allowed = ["http://en.wikipedia.org/wiki/Casino", "https://www.cdc.gov/casino"]
+    rows = [(i, u, None) for i, u in enumerate(blocked + free + allowed)]
+    rows.append((len(rows), "http://wikipedia.org.news.test/casino", None))
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    got = {r.page_id: (r.blocked, r.own_rule) for r in queries.op10_url_filters(spark, str(tmp_path)).collect()}
+    expected = [(True, "block")] * len(blocked) + [(False, None)] * len(free) + [(False, "allow")] * len(allowed) + [(True, "block")]
+    assert [(u, got[i]) for i, u, _ in rows] == [(u, e) for (_, u, _), e in zip(rows, expected)]
+    assert not re.search(urls.listed(), "http://a.com/")
+
+
 # ---------------------------------------------------------------- all
 def test_awkward_tables(spark, model):
     d = awkward(spark)
