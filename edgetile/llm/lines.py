@@ -1,12 +1,11 @@
-"""Line dedup by winnowing.
+"""Line dedup by spans of lines.
 
-A document is the sequence of its non-blank lines, each hashed without the white space at its ends. Of every window of `window`
-neighbouring lines the smallest hash (the last of equals) is a fingerprint, and so is each line of at least `long_chars` characters.
-Documents meet at fingerprints: each later position of a fingerprint is paired with its first position (order: doc_id, text hash, line),
-the pair is extended both ways as long as lines agree, and the run of the later document is deleted if it has at least `window` lines or
-`long_chars` characters. Whatever repeats an earlier run that long is certain to share a fingerprint with it.
+A document is the sequence of its non-blank lines, each hashed without the white space at its ends. Every `window` neighbouring lines are a span, and
+so are fewer of `long_chars` characters in all. A span that occurs earlier (order: doc_id, text hash, line) is deleted. What goes are just the lines
+of all runs that repeat any earlier place and have at least `window` lines or `long_chars` characters: a run is covered by its spans, and each span
+needs its own first occurrence only, however often its lines occur in other contexts.
 
-Each deleted line has an earlier equal one that is its source, so of every line the first occurrence in fingerprint order stays.
+Each deleted line has an earlier equal one that is its source, so of every line the first occurrence in that order stays.
 
 Defined results: rows equal in doc_id and text are one document and all get the same result; a null doc_id comes last; null text stays
 null, empty text empty; blank lines stay unless nothing else is left, when the text becomes empty. n_chars, where it is a column, is the
@@ -27,7 +26,7 @@ LONG_CHARS = 100
 
 
 def sequences(docs: DataFrame) -> DataFrame:
-    """One row a document: key, and number, hash and length of each non-blank line."""
+    """One row a document (equal rows give equal sequences): key, and number, hash and length of each non-blank line."""
     view = docs.where(F.length(F.trim("text")) > 0).select(F.col("doc_id").alias("id"), text_hash().alias("th"), F.col("text").alias("t"))
     parts = F.filter(
         F.transform(F.split("t", "\n"), lambda x, i: F.struct(i.alias("i"), F.trim(F.regexp_replace(x, "^[ \\t\\r]+|[ \\t\\r]+$", "")).alias("x"))),
@@ -35,87 +34,55 @@ def sequences(docs: DataFrame) -> DataFrame:
     )
     hashed = F.transform(parts, lambda s: F.struct(s["i"].alias("i"), F.conv(F.substring(F.md5(s["x"]), 1, 15), 16, 10).cast("long").alias("h"), F.length(s["x"]).alias("n")))
     rows = view.select("id", "th", hashed.alias("s")).where(F.size("s") > 0)
-    return rows.select("id", "th", F.col("s.i").alias("i"), F.col("s.h").alias("h"), F.col("s.n").alias("n")).dropDuplicates(["id", "th"])
+    return rows.select("id", "th", F.col("s.i").alias("i"), F.col("s.h").alias("h"), F.col("s.n").alias("n"))
 
 
-def winnowed(h: np.ndarray, n: np.ndarray, window: int, long_chars: int) -> np.ndarray:
-    """Positions of the fingerprints of one document."""
-    w = min(window, len(h))
-    views = np.lib.stride_tricks.sliding_window_view(h, w)
-    last = np.arange(len(views)) + (w - 1) - np.argmin(views[:, ::-1], axis=1)
-    chosen = n >= long_chars
-    chosen[last] = True
-    return np.flatnonzero(chosen)
+def mixed(h: np.ndarray, width: int) -> np.ndarray:
+    """A 64-bit hash of every `width` neighbouring hashes, which depends on their order and number."""
+    x = np.full(len(h) - width + 1, width, np.uint64)
+    for k in range(width):
+        x = (x ^ h[k : len(h) - width + 1 + k].astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        x ^= x >> np.uint64(31)
+    return x.view(np.int64)
 
 
-def fingerprints(seq: DataFrame, window: int, long_chars: int) -> DataFrame:
-    def pick(batches):
+def spans(seq: DataFrame, window: int, long_chars: int) -> DataFrame:
+    """(id, th, f, g): each span of `window` lines, and each shorter one of `long_chars` characters: its hash, the numbers of its lines."""
+
+    def cut(batches):
         for b in batches:
-            h, n = b.column(2), b.column(3)
-            at, hv, nv = h.offsets.to_numpy(), h.values.to_numpy(), n.values.to_numpy()
-            rows, pos = [], []
-            for k in range(b.num_rows):
-                got = winnowed(hv[at[k] : at[k + 1]], nv[at[k] : at[k + 1]], window, long_chars)
-                rows.append(np.full(len(got), k))
-                pos.append(got)
-            if rows:
-                rows, pos = np.concatenate(rows), np.concatenate(pos)
-                take = pa.array(rows)
-                yield pa.RecordBatch.from_arrays([b.column(0).take(take), b.column(1).take(take), pa.array(pos, pa.int32()), pa.array(hv[at[rows] + pos])], ["id", "th", "p", "f"])
-
-    return map_arrow(seq.select("id", "th", "h", "n"), pick, "id long, th long, p int, f long")
-
-
-def runs(own: np.ndarray, source: np.ndarray, pairs: list[tuple[int, int]], same: bool) -> list[tuple[int, int]]:
-    """Maximal runs [a, z) of own that equal source on the diagonals of the given (position, source position) pairs."""
-    found, done = [], {}
-    for p, q in sorted(pairs):
-        if done.get(p - q, -1) >= p:
-            continue
-        a, b = p, q
-        while a > 0 and b > 0 and own[a - 1] == source[b - 1]:
-            a, b = a - 1, b - 1
-        z, y = p, q
-        while z < len(own) and y < len(source) and own[z] == source[y]:
-            z, y = z + 1, y + 1
-        done[p - q] = z - 1
-        found.append((a, z))
-    return found
+            at, iv, hv, nv = b.column(2).offsets.to_numpy(), b.column(2).values.to_numpy(), b.column(3).values.to_numpy(), b.column(4).values.to_numpy()
+            # document of each line; a span is within one
+            of = np.repeat(np.arange(b.num_rows), np.diff(at))
+            iv, hv, nv = iv[at[0] : at[-1]], hv[at[0] : at[-1]], nv[at[0] : at[-1]]
+            chars = np.concatenate([[0], np.cumsum(nv, dtype=np.int64)])
+            for width in range(1, window + 1):
+                if len(of) < width:
+                    break
+                last = len(of) - width + 1
+                keep = of[:last] == of[width - 1 :]
+                if width < window:
+                    keep &= chars[width:] - chars[:last] >= long_chars
+                start = np.flatnonzero(keep)
+                if not len(start):
+                    continue
+                take = pa.array(of[start])
+                numbers = pa.array(iv[start[:, None] + np.arange(width)].ravel(), pa.int32())
+                ends = pa.array(np.arange(len(start) + 1) * width, pa.int32())
+                yield pa.RecordBatch.from_arrays([b.column(0).take(take), b.column(1).take(take), pa.array(mixed(hv, width)[start]), pa.ListArray.from_arrays(ends, numbers)], ["id", "th", "f", "g"])
+
+    return map_arrow(seq.select("id", "th", "i", "h", "n"), cut, "id long, th long, f long, g array<int>")
 
 
 def repeated(docs: DataFrame, window: int = WINDOW, long_chars: int = LONG_CHARS) -> DataFrame:
     """(id, th, gone): numbers of the lines to delete of each document that loses any."""
-    seq = written(sequences(docs))
-    marks = fingerprints(seq, window, long_chars)
-    place = F.struct(F.col("id").isNull().alias("o"), F.col("id"), F.col("th"), F.col("p"))
+    marks = written(spans(sequences(docs), window, long_chars))
+    place = F.struct(F.col("id").isNull().alias("o"), F.col("id"), F.col("th"), F.get("g", F.lit(0)).alias("i"))
     first = marks.groupBy("f").agg(F.min(place).alias("s"), F.count("*").alias("c")).where("c > 1").select("f", "s")
-    meet = marks.join(first, "f").where(~((F.col("id").eqNullSafe(F.col("s.id"))) & (F.col("th") == F.col("s.th")) & (F.col("p") == F.col("s.p"))))
-    meet = meet.groupBy("id", "th", F.col("s.id").alias("sid"), F.col("s.th").alias("sth")).agg(F.collect_list(F.struct("p", F.col("s.p").alias("q"))).alias("m"))
-    own = seq.select("id", "th", "i", "h", "n")
-    source = seq.select(F.col("id").alias("sid2"), F.col("th").alias("sth2"), F.col("h").alias("sh"))
-    both = meet.join(source, F.col("sid").eqNullSafe(F.col("sid2")) & (F.col("sth") == F.col("sth2"))).drop("sid2", "sth2")
-    both = both.withColumnsRenamed({"id": "kid", "th": "kth"}).join(own, F.col("kid").eqNullSafe(F.col("id")) & (F.col("kth") == F.col("th")))
-
-    def extend(batches):
-        for b in batches:
-            m, sh, i, h, n = (b.column(k) for k in range(4, 9))
-            mo, mp, mq = m.offsets.to_numpy(), m.values.field(0).to_numpy(), m.values.field(1).to_numpy()
-            so, sv, ho, hv, iv, nv = sh.offsets.to_numpy(), sh.values.to_numpy(), h.offsets.to_numpy(), h.values.to_numpy(), i.values.to_numpy(), n.values.to_numpy()
-            ids, ths, same = b.column(0).to_pylist(), b.column(1).to_pylist(), [x == y for x, y in zip(zip(b.column(0).to_pylist(), b.column(1).to_pylist()), zip(b.column(2).to_pylist(), b.column(3).to_pylist()))]
-            out = ([], [], [])
-            for k in range(b.num_rows):
-                a, z = ho[k], ho[k + 1]
-                gone = set()
-                for x, y in runs(hv[a:z], sv[so[k] : so[k + 1]], list(zip(mp[mo[k] : mo[k + 1]].tolist(), mq[mo[k] : mo[k + 1]].tolist())), same[k]):
-                    if y - x >= window or nv[a + x : a + y].sum() >= long_chars:
-                        gone.update(iv[a + x : a + y].tolist())
-                if gone:
-                    for column, value in zip(out, (ids[k], ths[k], sorted(gone))):
-                        column.append(value)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.list_(pa.int32()))], ["id", "th", "gone"])
-
-    cuts = map_arrow(both.select("kid", "kth", "sid", "sth", "m", "sh", "i", "h", "n"), extend, "id long, th long, gone array<int>")
-    return cuts.groupBy("id", "th").agg(F.array_distinct(F.flatten(F.collect_list("gone"))).alias("gone"))
+    later = marks.join(first, "f").where(~(F.col("id").eqNullSafe(F.col("s.id")) & (F.col("th") == F.col("s.th")) & (F.get("g", F.lit(0)) == F.col("s.i"))))
+    return later.groupBy("id", "th").agg(F.array_distinct(F.flatten(F.collect_list("g"))).alias("gone"))
 
 
 def dedup(docs: DataFrame, window: int = WINDOW, long_chars: int = LONG_CHARS, drop_emptied: bool = False) -> DataFrame:

@@ -1,5 +1,6 @@
 """The ten operators against brute force, round trips and held-out labels, and on awkward input."""
 
+import hashlib
 import math
 import random
 import re
@@ -8,6 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from edgetile.llm import common, components, importance, jaccard, lines, packing, pieces, pii, queries, rules, sharding, urls, vectors
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
@@ -189,6 +191,63 @@ def test_lines_keep_the_first(spark):
     assert lines.dedup(docs(spark, [a, a]), drop_emptied=True).count() == 1
 
 
+def all_pairs(texts, window, long_chars):
+    """Every line of every run that repeats any earlier place, by plain loops over all pairs of equal lines."""
+    seqs = {i: [(k, x.strip(" \t\r")) for k, x in enumerate(t.split("\n")) if x.strip(" \t\r")] for i, t in sorted(texts)}
+    places = [(i, p) for i, s in seqs.items() for p in range(len(s))]
+    gone = {i: set() for i in seqs}
+    for i, p in places:
+        for j, q in places:
+            if (j, q) >= (i, p) or seqs[j][q][1] != seqs[i][p][1]:
+                continue
+            a = z = 0
+            while p - a > 0 and q - a > 0 and seqs[i][p - a - 1][1] == seqs[j][q - a - 1][1]:
+                a += 1
+            while p + z < len(seqs[i]) and q + z < len(seqs[j]) and seqs[i][p + z][1] == seqs[j][q + z][1]:
+                z += 1
+            run = seqs[i][p - a : p + z]
+            if len(run) >= window or sum(len(x) for _, x in run) >= long_chars:
+                gone[i] |= {k for k, _ in run}
+    kept = {i: "\n".join(x for k, x in enumerate(t.split("\n")) if k not in gone[i]) for i, t in texts}
+    return {i: t if not gone[i] else kept[i] if kept[i].split() else "" for i, t in texts}
+
+
+@pytest.mark.parametrize("window,long_chars", [(3, 100), (2, 40), (1, 10), (4, 10_000), (3, 60)])
+def test_lines_repeat_any_earlier_place(spark, window, long_chars):
+    r = random.Random(window)
+    pool = [prose(i, r.randint(1, 12)) for i in range(25)]
+    texts = []
+    for i in range(90):
+        body = [r.choice(pool) if r.random() < 0.5 else "the hot line" if r.random() < 0.4 else prose(1000 + 37 * i + k, r.randint(1, 10)) for k in range(r.randint(1, 12))]
+        if texts and r.random() < 0.5:
+            other = r.choice(texts)[1].split("\n")
+            a = r.randrange(len(other))
+            body[r.randrange(len(body)) : 0] = other[a : a + r.randint(1, 6)]
+        if r.random() < 0.2:
+            body.insert(r.randrange(len(body)), " ")
+        texts.append((i, "\n".join(body)))
+    df = spark.createDataFrame([(i, t, len(t)) for i, t in texts], "doc_id long, text string, n_chars long")
+    got = {x.doc_id: x.text for x in lines.dedup(df, window, long_chars).collect()}
+    assert got == all_pairs(texts, window, long_chars)
+
+
+def test_registered_lines_with_a_hot_line(spark, tmp_path):
+    def h(x):
+        return hashlib.md5(x.encode()).hexdigest()
+
+    hot = min((f"shared line {k}" for k in range(200)), key=h)
+    a, b = sorted((f"own line {k}" for k in range(2)), key=h)
+    assert h(hot) < h(a)
+    run = f"{a}\n{hot}\n{b}"
+    d = docs(spark, [f"x\n{hot}\ny", f"start\n{run}", f"{run}\nend", f"{hot}\nz"])
+    d.write.parquet(f"{tmp_path}/documents.parquet")
+    expected = {0: f"x\n{hot}\ny", 1: f"start\n{run}", 2: "end", 3: f"{hot}\nz"}
+    assert {r.doc_id: r.text for r in queries.op3_line_dedup(spark, str(tmp_path)).collect()} == expected
+    assert {r.doc_id: r.text for r in corpus_pipeline.line_dedup(spark, d, str(tmp_path)).collect()} == expected
+    odd = lines.dedup(awkward(spark))
+    assert odd.count() == awkward(spark).count() and lines.dedup(awkward(spark).limit(0)).count() == 0
+
+
 # ---------------------------------------------------------------- 4
 @pytest.fixture(scope="module")
 def model():
