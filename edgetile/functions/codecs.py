@@ -7,12 +7,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
 
-ZIP_CELLS = 1 << 27
+ZIP_CELLS = 1 << 27  # the codec `auto` doesn't try zip on wider blocks
+ZIP_SEGMENT = 1 << 23
 BLOCK = "p bigint, q bigint, chunk bigint, l_p int, l_q int, m bigint, codec string, bits bigint, payload binary, weights binary, gr bigint, gc bigint"
 
 
@@ -79,16 +81,27 @@ def decode_raw(raw: bytes, m: int, lp: int, lq: int) -> np.ndarray:
 
 
 def encode_zip(off: np.ndarray, lp: int, lq: int, level: int = 6) -> tuple[bytes, int]:
-    if lp * lq > ZIP_CELLS:
-        raise ValueError(f"a block of {lp} x {lq} is too wide for the zip codec: use narrower partitions or gamma")
-    cells = np.zeros(lp * lq, np.uint8)
-    cells[off] = 1
-    raw = zlib.compress(np.packbits(cells).tobytes(), level)
+    """The bitmap of the block, deflated a segment at a time: a wide block costs time, not memory."""
+    z, out = zlib.compressobj(level), []
+    for a in range(0, lp * lq, ZIP_SEGMENT):
+        i, j = np.searchsorted(off, [a, a + ZIP_SEGMENT])
+        cells = np.zeros(min(ZIP_SEGMENT, lp * lq - a), np.uint8)
+        cells[off[i:j] - a] = 1
+        out.append(z.compress(np.packbits(cells).tobytes()))
+    raw = b"".join([*out, z.flush()])
     return raw, 8 * len(raw)
 
 
 def decode_zip(raw: bytes, lp: int, lq: int) -> np.ndarray:
-    return np.flatnonzero(np.unpackbits(np.frombuffer(zlib.decompress(raw), np.uint8), count=lp * lq))
+    z, out, at = zlib.decompressobj(), [np.zeros(0, np.int64)], 0
+    while at < lp * lq:
+        bits = z.decompress(raw, ZIP_SEGMENT // 8)
+        raw = z.unconsumed_tail
+        if not bits:
+            break
+        out.append(at + np.flatnonzero(np.unpackbits(np.frombuffer(bits, np.uint8))))
+        at += 8 * len(bits)
+    return np.concatenate(out)
 
 
 def encode_one(off: np.ndarray, lp: int, lq: int, codec: str, level: int = 6) -> tuple[str, bytes, int]:
@@ -105,6 +118,98 @@ def decode_one(codec: str, raw: bytes, m: int, lp: int, lq: int) -> np.ndarray:
     return decode_raw(raw, m, lp, lq) if codec == "raw" else decode_zip(raw, lp, lq)
 
 
+WINDOW_BITS = 57  # widest field that an 8-byte window holds at any bit offset
+
+
+def _fields(raw: np.ndarray, start: np.ndarray, widths: np.ndarray) -> np.ndarray:
+    """The field of widths[i] bits at bit start[i] of raw, for all i at once."""
+    padded = np.concatenate([raw, np.zeros(8, np.uint8)])
+    first = start >> 3
+    window = np.zeros(len(start), np.uint64)
+    for k in range(8):
+        window = (window << np.uint64(8)) | padded[first + k]
+    w = widths.astype(np.uint64)
+    shifted = window << (start & 7).astype(np.uint64)
+    return np.where(w > 0, shifted >> ((np.uint64(64) - w) & np.uint64(63)), 0).astype(np.int64)
+
+
+def slices(start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Positions of several ranges, one after another."""
+    stop = np.cumsum(size)
+    return np.arange(int(stop[-1]) if len(stop) else 0) - np.repeat(stop - size, size) + np.repeat(start, size)
+
+
+def _gamma_many(data: np.ndarray, start: np.ndarray, size: np.ndarray, m: np.ndarray) -> np.ndarray | None:
+    head = (data[start[:, None] + np.arange(4)].astype(np.int64) << np.array([0, 8, 16, 24])).sum(axis=1)
+    unary = data[slices(start + 4, head)]
+    base = 8 * (np.cumsum(head) - head)
+    ones = np.flatnonzero(np.unpackbits(unary)).astype(np.int64)
+    first = np.cumsum(m) - m
+    before = np.concatenate([[-1], ones[:-1]])
+    before[first] = base - 1
+    k = ones - before - 1
+    if len(k) and k.max() > WINDOW_BITS:
+        return None
+    rest = np.cumsum(k) - k
+    rest_size = size - 4 - head
+    rest += np.repeat(8 * (np.cumsum(rest_size) - rest_size) - rest[first], m)
+    gaps = (np.int64(1) << k) + _fields(data[slices(start + 4 + head, rest_size)], rest, k)
+    total = np.cumsum(gaps)
+    return total - np.repeat(total[first] - gaps[first], m) - 1
+
+
+def _raw_many(data: np.ndarray, start: np.ndarray, m: np.ndarray, lp: np.ndarray, lq: np.ndarray) -> np.ndarray:
+    w = np.maximum(1, bit_length(np.maximum(np.maximum(lp, lq), 2) - 1))
+    wide = np.repeat(w, m)
+    at = 8 * np.repeat(start, m) + 2 * wide * (np.arange(int(m.sum())) - np.repeat(np.cumsum(m) - m, m))
+    return _fields(data, at + wide, wide) * np.repeat(lp, m) + _fields(data, at, wide)
+
+
+def decode_many(codec: pa.Array, payload: pa.Array, m: np.ndarray, lp: np.ndarray, lq: np.ndarray) -> np.ndarray:
+    """Offsets of several blocks, one after another. A batch of one codec, gamma or raw, is decoded by whole arrays."""
+    m, lp, lq = (np.asarray(x, np.int64) for x in (m, lp, lq))
+    names = pc.unique(codec).to_pylist()
+    if names in (["gamma"], ["raw"]) and (m > 0).all():
+        ends = np.frombuffer(payload.buffers()[1], np.int32)[payload.offset : payload.offset + len(payload) + 1].astype(np.int64)
+        data = np.frombuffer(payload.buffers()[2], np.uint8)[ends[0] : ends[-1]]
+        start = ends[:-1] - ends[0]
+        off = _gamma_many(data, start, np.diff(ends), m) if names == ["gamma"] else _raw_many(data, start, m, lp, lq)
+        if off is not None:
+            return off
+    parts = [decode_one(c, x, int(k), int(a), int(b)) for c, x, k, a, b in zip(codec.to_pylist(), payload.to_pylist(), m, lp, lq)]
+    return np.concatenate(parts) if parts else np.zeros(0, np.int64)
+
+
+def weights_many(weights: pa.Array, m: np.ndarray) -> np.ndarray:
+    """Weights of the edges of several blocks; a null stands for ones."""
+    if weights.null_count == len(weights):
+        return np.ones(int(m.sum()))
+    return np.concatenate([np.ones(int(k)) if w is None else unpack_weights(w) for w, k in zip(weights.to_pylist(), m)] or [np.zeros(0)])
+
+
+def pack_weights(w: np.ndarray) -> bytes | None:
+    """None for ones only; whole numbers as deflated integers, others as deflated doubles; the first byte tells which."""
+    if (w == 1).all():
+        return None
+    whole = (w == np.floor(w)).all() and np.abs(w).max() < 1 << 31
+    return (b"i" + zlib.compress(w.astype("<i4").tobytes(), 6)) if whole else (b"d" + zlib.compress(w.astype("<f8").tobytes(), 6))
+
+
+def unpack_weights(raw: bytes) -> np.ndarray:
+    return np.frombuffer(zlib.decompress(raw[1:]), "<i4" if raw[:1] == b"i" else "<f8").astype(np.float64)
+
+
+def edges_of(b: pa.RecordBatch, width: int, width_dst: int, most: int = 1 << 22) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(src, dst, weight) of block rows p, q, l_p, l_q, m, codec, payload, weights, about `most` edges at a time."""
+    p, q, lp, lq, m = (np.asarray(b.column(k)).astype(np.int64) for k in range(5))
+    part = np.cumsum(m) // most
+    for a, z in zip(*(lambda e: (e[:-1], e[1:]))(np.concatenate([[0], np.flatnonzero(np.diff(part)) + 1, [len(m)]]) if len(m) else np.zeros(1, np.int64))):
+        n = m[a:z]
+        off = decode_many(b.column(5).slice(a, z - a), b.column(6).slice(a, z - a), n, lp[a:z], lq[a:z])
+        tall = np.repeat(lp[a:z], n)
+        yield np.repeat(p[a:z] * width, n) + off % tall, np.repeat(q[a:z] * width_dst, n) + off // tall, weights_many(b.column(7).slice(a, z - a), n)
+
+
 def encode(tiles: DataFrame, codec: str, level: int = 6) -> DataFrame:
     """Tiles with gr, gc (and chunk, else 0) to block rows: one shuffle by grid, edges sorted within, then blocks cut from the sorted run,
     the open block being carried from one Arrow batch to the next."""
@@ -115,7 +220,7 @@ def encode(tiles: DataFrame, codec: str, level: int = 6) -> DataFrame:
     runs = tiles.select(*keys, "off", "l_p", "l_q", "weight").repartition("gr", "gc").sortWithinPartitions(*keys, "off")
 
     def cut(batches: Iterator[pa.RecordBatch]):
-        held: list[np.ndarray] | None = None
+        held: list[list[np.ndarray]] = []  # pieces of the open block, put together once it ends
 
         def rows(parts: list[np.ndarray], final: bool):
             gr, gc, p, q, ch, off, lp, lq, w = parts
@@ -126,7 +231,7 @@ def encode(tiles: DataFrame, codec: str, level: int = 6) -> DataFrame:
             out: list[list] = [[] for _ in range(12)]
             for a, z in zip(starts[:stop], stops[:stop]):
                 name, raw, bits = encode_one(off[a:z], int(lp[a]), int(lq[a]), codec, level)
-                ws = None if (w[a:z] == 1).all() else w[a:z].astype("<f8").tobytes()
+                ws = pack_weights(w[a:z])
                 for column, value in zip(out, (int(p[a]), int(q[a]), int(ch[a]), int(lp[a]), int(lq[a]), int(z - a), name, bits, raw, ws, int(gr[a]), int(gc[a]))):
                     column.append(value)
             kinds = [pa.int64()] * 3 + [pa.int32()] * 2 + [pa.int64(), pa.string(), pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int64()]
@@ -138,13 +243,15 @@ def encode(tiles: DataFrame, codec: str, level: int = 6) -> DataFrame:
             if not b.num_rows:
                 continue
             parts = [c.to_numpy(zero_copy_only=False) for c in b.columns]
-            if held is not None:
-                parts = [np.concatenate([h, x]) for h, x in zip(held, parts)]
-            batch, held = rows(parts, False)
+            if held and all(parts[k][0] == parts[k][-1] == held[0][k][0] for k in range(5)):
+                held.append(parts)
+                continue
+            batch, rest = rows([np.concatenate(x) for x in zip(*held, parts)], False)
+            held = [rest]
             if batch.num_rows:
                 yield batch
-        if held is not None:
-            yield rows(held, True)[0]
+        if held:
+            yield rows([np.concatenate(x) for x in zip(*held)], True)[0]
 
     return runs.mapInArrow(cut, BLOCK)
 
@@ -156,14 +263,7 @@ def decode(blocks: DataFrame, width: int, width_dst: int | None = None) -> DataF
 
     def run(batches: Iterator[pa.RecordBatch]):
         for b in batches:
-            p, q, lp, lq, m = (b.column(k).to_numpy() for k in range(5))
-            codec, payload, weights = (b.column(k).to_pylist() for k in range(5, 8))
-            src, dst, w = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]
-            for k in range(b.num_rows):
-                off = decode_one(codec[k], payload[k], int(m[k]), int(lp[k]), int(lq[k]))
-                src.append(p[k] * width + off % lp[k])
-                dst.append(q[k] * wd + off // lp[k])
-                w.append(np.ones(len(off)) if weights[k] is None else np.frombuffer(weights[k], "<f8"))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (src, dst, w)], ["src", "dst", "weight"])
+            for found in edges_of(b, width, wd):
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in found], ["src", "dst", "weight"])
 
     return blocks.select("p", "q", "l_p", "l_q", "m", "codec", "payload", "weights").mapInArrow(run, "src bigint, dst bigint, weight double")

@@ -13,9 +13,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a temporary folder only where it is unset, as in tests."""
+    """spark.checkpoint.dir of the session; a temporary folder only where it is unset and the master is local, as in tests."""
     known = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not known:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         known = tempfile.mkdtemp(prefix="edgetile-")
         atexit.register(shutil.rmtree, known, ignore_errors=True)
         spark.sparkContext.setCheckpointDir(known)
@@ -33,14 +35,27 @@ def cut(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def drop(spark: SparkSession, path: str) -> None:
+    """Delete a written table that nothing reads any more."""
+    hadoop = spark._jvm.org.apache.hadoop.fs.Path(path)
+    hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).delete(hadoop, True)
+
+
 def fixpoint(step: Callable[[DataFrame, int], DataFrame], init: DataFrame, change: Callable[[DataFrame, DataFrame], float] | None = None, tol: float = 0.0, max_iter: int = 100, checkpoint_every: int = 1) -> DataFrame:
     """Apply step until change(old, new) <= tol, or max_iter rounds. One scalar a round reaches the driver, and only with a change function."""
-    state = init
+    state, last = init, None
     for k in range(max_iter):
         new = step(state, k)
+        path = None
         if change is not None or (k + 1) % checkpoint_every == 0:
-            new = cut(new)
-        if change is not None and change(state, new) <= tol:
+            path = scratch(init.sparkSession, "cut")
+            new.write.parquet(path)
+            new = init.sparkSession.read.schema(new.schema).parquet(path)
+        done = change is not None and change(state, new) <= tol
+        if path and last:
+            drop(init.sparkSession, last)
+        last = path or last
+        if done:
             return new
         state = new
     return state

@@ -1,12 +1,16 @@
-"""Global queries: degrees, PageRank, random walk with restart, radius, components, rank of nodes through the line graph."""
+"""Global queries: degrees, PageRank, random walk with restart, radius, components, rank of nodes through the line graph.
+
+On a tile store every round is a product on the compressed tiles (semiring.tile_mxv): tiles stay where they are, and what is shuffled
+is the vector and partial results, both of the size of the nodes. On an edge table a round is a join with the edges."""
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..iterate import cut, fixpoint
+from ..iterate import cut, drop, fixpoint
 from ..model import Graph
+from . import semiring as sr
 from ..sources.synth import md5_int
 
 
@@ -16,6 +20,10 @@ def _cost(weighted: bool) -> Column:
 
 def degrees(g: Graph, direction: str = "out", weighted: bool = False) -> DataFrame:
     """(nid, degree): edges out, in, or both; nodes of degree 0 only with a node table."""
+    if g.store is not None and not (weighted and direction != "out"):
+        p = sr.profile(g)
+        d = p.select("nid", {"out": F.col("weight") if weighted else F.col("out"), "in": F.col("into"), "both": F.col("out") + F.col("into")}[direction].alias("degree")).where("degree > 0")
+        return d if g.node_table is None else g.nodes().join(d, "nid", "left").select("nid", F.coalesce("degree", F.lit(0)).alias("degree"))
     e = g.edges()
     parts = {"out": [("src",)], "in": [("dst",)], "both": [("src",), ("dst",)]}[direction]
     ends = e.select(F.explode(F.array(*[F.col(p[0]) for p in parts])).alias("nid"), _cost(weighted).alias("w"))
@@ -38,6 +46,8 @@ def _transitions(g: Graph, weighted: bool) -> DataFrame:
 
 def pagerank(g: Graph, damping: float = 0.85, tol: float | None = None, max_iter: int = 10, dangling: str = "uniform", weighted: bool = False) -> DataFrame:
     """(nid, rank). dangling: uniform spreads the rank of nodes without out-edges over all, drop loses it."""
+    if g.store is not None:
+        return _tile_pagerank(g, damping, tol, max_iter, dangling, weighted)
     t = _transitions(g, weighted)
     nodes = cut(g.nodes().join(t.groupBy(F.col("src").alias("nid")).agg(F.lit(False).alias("_has")), "nid", "left").select("nid", F.col("_has").isNull().alias("sink")))
     n = nodes.count()
@@ -60,16 +70,56 @@ def pagerank(g: Graph, damping: float = 0.85, tol: float | None = None, max_iter
     return fixpoint(step, nodes.select("nid", F.lit(1.0 / n).alias("rank")), change if tol is not None else None, tol or 0.0, max_iter, checkpoint_every=2)
 
 
+def _profile(g: Graph, weighted: bool) -> DataFrame:
+    """(nid, out): what leaves each node, null for nothing; all nodes of the node table, else those with an edge. Written."""
+    p = sr.profile(g).select("nid", F.when(F.col("out") > 0, F.col("weight") if weighted else F.col("out").cast("double")).alias("out"))
+    return cut(p if g.node_table is None else g.nodes().join(p, "nid", "left"))
+
+
+def _tile_pagerank(g: Graph, damping: float, tol: float | None, max_iter: int, dangling: str, weighted: bool) -> DataFrame:
+    spark = g.store.spark
+    nodes = _profile(g, weighted)
+    n = nodes.count()
+    share = (F.col("rank") / F.col("out")).alias("share")
+    state, path = sr.write_vector(nodes.select("nid", "out", F.lit(1.0 / n if n else 0.0).alias("rank")).select("*", share))
+    for _ in range(max_iter if n else 0):
+        moved = sr.tile_mxv(g, path, sr.PLUS_TIMES, True, unit=not weighted, columns=("share",)).select("nid", F.col("share").alias("in"))
+        base = state.select("nid", "out").join(moved, "nid", "left")
+        value = F.lit((1 - damping) / n) + damping * F.coalesce("in", F.lit(0.0))
+        if dangling == "uniform":
+            lost = state.where("out IS NULL").agg(F.coalesce(F.sum("rank"), F.lit(0.0)).alias("lost"))
+            base = base.crossJoin(F.broadcast(lost))  # one row
+            value = value + damping * F.col("lost") / n
+        new, new_path = sr.write_vector(base.select("nid", "out", value.alias("rank")).select("*", share))
+        near = tol is not None and (state.select("nid", F.col("rank").alias("old")).join(new, "nid").agg(F.sum(F.abs(F.col("rank") - F.col("old")))).first()[0] or 0.0) <= tol
+        drop(spark, path)
+        state, path = new, new_path
+        if near:
+            break
+    return state.select("nid", "rank")
+
+
 def rwr(g: Graph, seeds: DataFrame, restart: float = 0.15, max_iter: int = 10, weighted: bool = False) -> DataFrame:
     """(qid, nid, score) for seeds (qid, nid): walks that return to a seed of their query with probability `restart`, and from sinks."""
-    t = _transitions(g, weighted)
+    tiles = g.store is not None and seeds.schema["qid"].dataType.typeName() in ("byte", "short", "integer", "long")
+    if tiles:
+        out = _profile(g, weighted).where("out IS NOT NULL")
+        alive = out.select("nid")
+    else:
+        t = _transitions(g, weighted)
+        alive = t.select(F.col("src").alias("nid")).distinct()
     size = seeds.groupBy("qid").agg(F.count("*").alias("c"))
     home = cut(seeds.distinct().join(size, "qid").select("qid", "nid", (1.0 / F.col("c")).alias("home")))
-    alive = t.select(F.col("src").alias("nid")).distinct()
     c = 1 - restart
 
+    def walked(r: DataFrame) -> DataFrame:
+        if tiles:
+            x = r.join(out, "nid").select(F.col("qid").cast("long").alias("qid"), "nid", (F.col("score") / F.col("out")).alias("in"))
+            return sr.tile_mxv(g, x, sr.PLUS_TIMES, True, unit=not weighted, columns=("in",), batch=True)
+        return r.join(t, r.nid == t.src).groupBy("qid", F.col("dst").alias("nid")).agg(F.sum(F.col("score") * F.col("t")).alias("in"))
+
     def step(r: DataFrame, _: int) -> DataFrame:
-        moved = r.join(t, r.nid == t.src).groupBy("qid", F.col("dst").alias("nid")).agg(F.sum(F.col("score") * F.col("t")).alias("in"))
+        moved = walked(r)
         lost = r.join(alive, "nid", "left_anti").groupBy("qid").agg(F.sum("score").alias("lost"))
         back = home.join(lost, "qid", "left").select("qid", "nid", ((F.lit(restart) + c * F.coalesce("lost", F.lit(0.0))) * F.col("home")).alias("s"))
         return moved.select("qid", "nid", (c * F.col("in")).alias("s")).union(back).groupBy("qid", "nid").agg(F.sum("s").alias("score"))
@@ -147,28 +197,55 @@ def sketch_masks(nodes: DataFrame, masks: int) -> DataFrame:
     return nodes.select("nid", *[bit(j) for j in range(masks)])
 
 
-def radius_sketch(g: Graph, masks: int = 32, quantile: float = 0.9, direction: str = "out", max_rounds: int = 256) -> DataFrame:
-    """(nid, radius, reach): as radius_exact with neighbourhood sizes estimated from bit masks that a round ORs along the edges."""
-    step = cut(_steps(g.edges(), direction))
+def _sketched(g: Graph, masks: int, direction: str, max_rounds: int) -> tuple[DataFrame, DataFrame]:
+    """(nid, h, s): estimated number of nodes within h steps, for each round in which any mask changed; and the last (nid, s)."""
     names = [f"m{j}" for j in range(masks)]
-    state = cut(sketch_masks(g.nodes(), masks))
+    if g.store is None:
+        step = cut(_steps(g.edges(), direction))
+        near = lambda state: step.join(state, F.col("v") == F.col("nid")).groupBy(F.col("u").alias("nid")).agg(*[F.bit_or(m).alias(m) for m in names])
+    else:
+        ways = {"out": [False], "in": [True], "both": [False, True]}[direction]
+
+        def near(state: DataFrame) -> DataFrame:
+            path = sr.write_vector(state)[1]
+            parts = [sr.tile_mxv(g, path, sr.BIT_OR, way, columns=tuple(names)) for way in ways]
+            return parts[0] if len(parts) == 1 else parts[0].union(parts[1]).groupBy("nid").agg(*[F.bit_or(m).alias(m) for m in names])
+
+    nodes = g.nodes() if g.store is None or g.node_table is not None else sr.profile(g).select("nid")
+    state = cut(sketch_masks(nodes, masks))
     low = lambda m: F.length(F.regexp_extract(F.reverse(F.bin(m)), "^1*", 0))
     size = lambda: F.pow(F.lit(2.0), sum((low(F.col(m)) for m in names), F.lit(0)) / masks) / 0.77351
-    history = [state.select("nid", F.lit(0).alias("h"), size().alias("s"))]
+    rows = state.select("nid", F.lit(0).alias("h"), size().alias("s"))
     for h in range(1, max_rounds + 1):
-        near = step.join(state, F.col("v") == F.col("nid")).groupBy(F.col("u").alias("nid")).agg(*[F.bit_or(m).alias(f"x{m}") for m in names])
-        new = cut(state.join(near, "nid", "left").select("nid", *[F.col(m).bitwiseOR(F.coalesce(f"x{m}", F.lit(0).cast("long"))).alias(m) for m in names]))
+        met = near(state).select("nid", *[F.col(m).alias(f"x{m}") for m in names])
+        new = cut(state.join(met, "nid", "left").select("nid", *[F.col(m).bitwiseOR(F.coalesce(f"x{m}", F.lit(0).cast("long"))).alias(m) for m in names]))
         if new.join(state.select("nid", F.xxhash64(*names).alias("o")), "nid").where(F.xxhash64(*names) != F.col("o")).isEmpty():
             break
-        history.append(new.select("nid", F.lit(h).alias("h"), size().alias("s")))
+        rows = rows.union(new.select("nid", F.lit(h).alias("h"), size().alias("s")))
         state = new
-    rows = history[0]
-    for x in history[1:]:
-        rows = rows.union(x)
-    last = state.select("nid", size().alias("reach"))
+    return rows, state.select("nid", size().alias("reach"))
+
+
+def radius_sketch(g: Graph, masks: int = 32, quantile: float = 0.9, direction: str = "out", max_rounds: int = 256) -> DataFrame:
+    """(nid, radius, reach): as radius_exact with neighbourhood sizes estimated from bit masks that a round ORs along the edges."""
+    rows, last = _sketched(g, masks, direction, max_rounds)
     return rows.join(last, "nid").where(F.col("s") >= quantile * F.col("reach")).groupBy("nid").agg(F.min("h").alias("radius"), F.first("reach").alias("reach"))
 
 
+def effective_diameter_sketch(g: Graph, masks: int = 32, direction: str = "out", quantile: float = 0.9, max_rounds: int = 256) -> DataFrame:
+    """One row (effective_diameter, pairs), both estimated: the interpolated h at which `quantile` of the connected pairs are within h steps. The sums of
+    the rounds alone reach the driver."""
+    rows, _ = _sketched(g, masks, direction, max_rounds)
+    own = rows.where("h = 0").agg(F.sum("s")).first()[0] or 0.0
+    within = [max(0.0, r["s"] - own) for r in rows.groupBy("h").agg(F.sum("s").alias("s")).orderBy("h").collect()]
+    total, value = within[-1] if within else 0.0, 0.0
+    for k in range(1, len(within)):
+        if within[k] >= quantile * total:
+            value = k - 1 + (quantile * total - within[k - 1]) / max(within[k] - within[k - 1], 1e-300)
+            break
+    return g.nodes().sparkSession.createDataFrame([(float(value), float(total))], "effective_diameter double, pairs double")
+
+
 def radius_hll(g: Graph, quantile: float = 0.9, direction: str = "out", lg_k: int = 12, max_rounds: int = 256) -> DataFrame:
     """(nid, radius, reach) with HyperLogLog sketches in place of bit masks."""
     step = cut(_steps(g.edges(), direction))
@@ -231,8 +308,31 @@ def propagate_components(edges: DataFrame, nodes: DataFrame | None = None, max_r
     return label
 
 
+def tile_components(g: Graph, max_rounds: int = 200) -> DataFrame:
+    """(nid, label), label the smallest id, by min-label products on the tiles: nodes point at parents, a round takes the least grandparent among the
+    neighbours, hooks it under the old parent and halves all paths, so that few rounds are needed. Ends when no grandparent changes."""
+    nodes = sr.profile(g).select("nid") if g.node_table is None else g.nodes()
+    state, path = sr.write_vector(nodes.select("nid", F.col("nid").alias("parent"), F.col("nid").alias("top")))
+    spark = g.store.spark
+    for _ in range(max_rounds):
+        met = sr.tile_mxv(g, path, sr.MIN_LABEL, False, columns=("top",)).union(sr.tile_mxv(g, path, sr.MIN_LABEL, True, columns=("top",)))
+        seen = cut(state.join(met.groupBy("nid").agg(F.min("top").alias("met")), "nid", "left"))
+        hook = seen.where("met IS NOT NULL").groupBy(F.col("parent").alias("nid")).agg(F.min("met").alias("hook"))
+        low = F.least("parent", "top", F.coalesce("met", "top"), F.coalesce("hook", "top"))
+        new = cut(seen.join(hook, "nid", "left").select("nid", low.alias("parent"), F.col("top").alias("old")))
+        above = new.select(F.col("nid").alias("_p"), F.col("parent").alias("top"))
+        drop(spark, path)
+        state, path = sr.write_vector(new.join(above, F.col("parent") == F.col("_p")).select("nid", "parent", "top", "old"))
+        if state.where("top <> old").isEmpty():
+            return state.select("nid", F.col("top").alias("label"))
+        state = state.drop("old")
+    raise RuntimeError("components did not converge")
+
+
 def components(edges: DataFrame | Graph, nodes: DataFrame | None = None, method: str = "star") -> DataFrame:
     if isinstance(edges, Graph):
+        if edges.store is not None and method == "star":
+            return tile_components(edges)
         nodes = edges.nodes() if nodes is None else nodes
         edges = edges.edges()
     return {"star": star_components, "propagate": propagate_components}[method](edges, nodes)
@@ -241,23 +341,26 @@ def components(edges: DataFrame | Graph, nodes: DataFrame | None = None, method:
 def linerank(g: Graph, damping: float = 0.85, max_iter: int = 10) -> DataFrame:
     """(nid, rank): PageRank of the edges of the line graph without building it, summed over the edges at a node. A round: inflow of each node
     from the edges that end there, then each edge takes its source's inflow over the source's out-degree."""
-    e = g.edges().select("src", "dst")
-    deg = e.groupBy("src").agg(F.count("*").alias("deg"))
-    ed = cut(e.join(deg, "src"))
-    m = ed.count()
+    nodes = cut(sr.profile(g).select("nid", "out", "loops"))
+    m = nodes.agg(F.coalesce(F.sum("out"), F.lit(0))).first()[0]
     if not m:
         return g.nodes().select("nid", F.lit(0.0).alias("rank"))
     # an edge's score depends on its source only, so the state is one value a source: score of each of its edges
-    sources = cut(deg)
-    alive = sources.select(F.col("src").alias("nid"))
+    edges = None if g.store is not None else g.edges().select("src", "dst")
+
+    def inflow(s: DataFrame) -> DataFrame:
+        if edges is None:
+            return sr.tile_mxv(g, s, sr.PLUS_TIMES, True, unit=True, columns=("score",)).select("nid", F.col("score").alias("in"))
+        return edges.join(s.withColumnRenamed("nid", "src"), "src").groupBy(F.col("dst").alias("nid")).agg(F.sum("score").alias("in"))
 
     def step(s: DataFrame, _: int) -> DataFrame:
-        flow = ed.join(s, "src").groupBy(F.col("dst").alias("nid")).agg(F.sum("score").alias("in"))
-        lost = flow.join(alive, "nid", "left_anti").agg(F.coalesce(F.sum("in"), F.lit(0.0)).alias("lost"))
-        base = sources.join(flow, sources.src == flow.nid, "left").crossJoin(F.broadcast(lost))  # one row
-        value = F.lit((1 - damping) / m) + damping * F.coalesce("in", F.lit(0.0)) / F.col("deg") + damping * F.col("lost") / m
-        return base.select("src", value.alias("score"))
-
-    score = fixpoint(step, sources.select("src", F.lit(1.0 / m).alias("score")), max_iter=max_iter, checkpoint_every=1)
-    parts = ed.join(score, "src").select(F.explode(F.array_distinct(F.array("src", "dst"))).alias("nid"), "score")
-    return parts.groupBy("nid").agg(F.sum("score").alias("rank"))
+        flow = nodes.join(inflow(s), "nid", "left").select("nid", "out", F.coalesce("in", F.lit(0.0)).alias("in"))
+        flow = cut(flow)
+        lost = flow.where("out = 0").agg(F.coalesce(F.sum("in"), F.lit(0.0)).alias("lost"))
+        value = F.lit((1 - damping) / m) + damping * F.col("in") / F.col("out") + damping * F.col("lost") / m
+        return flow.where("out > 0").crossJoin(F.broadcast(lost)).select("nid", value.alias("score"))  # one row
+
+    score = fixpoint(step, nodes.where("out > 0").select("nid", F.lit(1.0 / m).alias("score")), max_iter=max_iter, checkpoint_every=1)
+    every = nodes.join(score, "nid", "left").join(inflow(score), "nid", "left")
+    own = (F.col("out") - F.col("loops")) * F.coalesce("score", F.lit(0.0))  # a loop's score comes in with the inflow
+    return every.select("nid", (own + F.coalesce("in", F.lit(0.0))).alias("rank"))

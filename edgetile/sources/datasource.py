@@ -2,14 +2,26 @@
 
 from __future__ import annotations
 
-import glob
 import json
-import os
+import re
 
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, InputPartition
 
 
+def _open(path: str):
+    """(file system, path on it): any that pyarrow knows by the URI."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(path)
+
+
+def _files(system, folder: str):
+    from pyarrow import fs
+
+    return system.get_file_info(fs.FileSelector(folder, recursive=True))
+
+
 class GridFile(InputPartition):
     def __init__(self, path: str):
         self.path = path
@@ -18,8 +30,10 @@ class GridFile(InputPartition):
 class EdgeReader(DataSourceReader):
     def __init__(self, path: str):
         self.path = path
-        with open(glob.glob(f"{path}/manifest/part-*")[0]) as f:
-            self.manifest = json.loads(f.readline())
+        system, root = _open(path)
+        name = next(f.path for f in _files(system, f"{root}/manifest") if "/part-" in f.path)
+        with system.open_input_stream(name) as f:
+            self.manifest = json.loads(f.read().decode().splitlines()[0])
         self.wanted: dict[str, int] = {}
 
     def pushFilters(self, filters):
@@ -32,24 +46,25 @@ class EdgeReader(DataSourceReader):
         m = self.manifest
         gr = self.wanted["src"] // m["width"] // m["rows_per_grid"] if "src" in self.wanted else None
         gc = self.wanted["dst"] // m["width_dst"] // m["cols_per_grid"] if "dst" in self.wanted else None
-        pattern = f"{self.path}/tiles/gr={'*' if gr is None else gr}/gc={'*' if gc is None else gc}/*.parquet"
-        return [GridFile(p) for p in sorted(glob.glob(pattern))]
+        system, root = _open(self.path)
+        grid = re.compile(rf"/gr={r'\d+' if gr is None else gr}/gc={r'\d+' if gc is None else gc}/[^/]*\.parquet$")
+        return [GridFile(f.path) for f in sorted(_files(system, f"{root}/tiles"), key=lambda f: f.path) if grid.search(f.path)]
 
     def read(self, partition):
-        import numpy as np
         import pyarrow as pa
+        import pyarrow.compute as pc
         import pyarrow.parquet as pq
 
-        from edgetile.functions.codecs import decode_one
+        from edgetile.functions.codecs import edges_of
 
         m = self.manifest
-        t = pq.ParquetFile(partition.path).read(columns=["p", "q", "l_p", "l_q", "m", "codec", "payload", "weights"])
-        for r in t.to_pylist():
-            if "src" in self.wanted and r["p"] != self.wanted["src"] // m["width"] or "dst" in self.wanted and r["q"] != self.wanted["dst"] // m["width_dst"]:
-                continue
-            off = decode_one(r["codec"], r["payload"], r["m"], r["l_p"], r["l_q"])
-            w = np.ones(len(off)) if r["weights"] is None else np.frombuffer(r["weights"], "<f8")
-            yield pa.RecordBatch.from_arrays([pa.array(r["p"] * m["width"] + off % r["l_p"]), pa.array(r["q"] * m["width_dst"] + off // r["l_p"]), pa.array(w)], ["src", "dst", "weight"])
+        t = pq.ParquetFile(_open(self.path)[0].open_input_file(partition.path))
+        for b in t.iter_batches(columns=["p", "q", "l_p", "l_q", "m", "codec", "payload", "weights"]):
+            for column, end, width in ((0, "src", m["width"]), (1, "dst", m["width_dst"])):
+                if end in self.wanted:
+                    b = b.filter(pc.equal(b.column(column), self.wanted[end] // width))
+            for found in edges_of(b, m["width"], m["width_dst"]):
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in found], ["src", "dst", "weight"])
 
 
 class EdgeSource(DataSource):
@@ -61,8 +76,7 @@ class EdgeSource(DataSource):
         return "src bigint, dst bigint, weight double"
 
     def reader(self, schema):
-        path = self.options["path"]
-        return EdgeReader(path[7:] if path.startswith("file://") else os.fspath(path))
+        return EdgeReader(self.options["path"])
 
 
 def register(spark: SparkSession) -> None:
