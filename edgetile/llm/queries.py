@@ -21,12 +21,12 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_sentencepiece(spark: SparkSession, sf_dir: str, model_file: str | None = None) -> DataFrame:
-    """Ids of every document; model_file: a SentencePiece model, by default the public one installed beside Python."""
+    """Ids of every document, and whether they decode to its text; model_file: a SentencePiece model, by default the public one installed beside Python."""
     if model_file is None:
         from edgetile import _tokenizer_assets
 
         model_file = _tokenizer_assets.path("piece_bpe_32k.model")
-    return pieces.encode(load(spark, sf_dir, "documents"), pieces.Model.load(model_file), scanned=True)
+    return pieces.encode(load(spark, sf_dir, "documents"), pieces.Model.load(model_file), scanned=True, round_trip=True)
 
 
 def op5_pii_redaction(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -268,6 +268,7 @@ def test_pieces_equal_the_library(spark, model):
     sp = sentencepiece.SentencePieceProcessor(model_file=model)
     for i, t in enumerate(texts):
         assert got[i] == (None if t is None else sp.encode(t)), t
+    assert {r.doc_id: r.round_trip for r in pieces.encode(docs(spark, texts), m, round_trip=True).collect()} == {i: None if t is None else True for i, t in enumerate(texts)}
     back = {r.doc_id: r.text for r in pieces.decode(pieces.encode(docs(spark, texts), m), m).collect()}
     assert back == {i: t if t is None else t.replace("▁", " ") for i, t in enumerate(texts)}
 
@@ -279,8 +280,8 @@ def test_viterbi_fold_is_the_best_path(spark):
     words = ["".join(r.choice("abcd") for _ in range(r.randint(1, 14))) for _ in range(60)]
     df = spark.createDataFrame([(w,) for w in sorted(set(words))], "u string")
     score = lambda ids: sum(-1e6 if i == 0 else {j: s for _, s, j in m.pieces}[i] for i in ids)
-    for row in pieces.encode_units(df, m).collect():
-        ids = np.frombuffer(bytes(row.ids), np.int32).tolist()
+    for row in pieces.distinct_units(df, m).collect():
+        ids = row.ids
         best = {0: 0.0}
         for j in range(1, len(row.u) + 1):
             best[j] = max(best[i] + (table[row.u[i:j]] if row.u[i:j] in table else -1e6 if j - i == 1 else -math.inf) for i in range(j))
