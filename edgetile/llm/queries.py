@@ -50,8 +50,7 @@ def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
-    block = urls.listed(urls.BLOCKED_DOMAINS, urls.BLOCKED_HOST_WORDS, urls.BLOCKED_PATH_WORDS)
-    return urls.decide(load(spark, sf_dir, "pages"), block, urls.listed(urls.ALLOWED_DOMAINS))
+    return urls.decide(load(spark, sf_dir, "pages"))
 
 
 def queries() -> dict:
@@ -60,16 +59,12 @@ def queries() -> dict:
 
 _LINES = f"""
 WITH raw AS MATERIALIZED (SELECT doc_id, unnest(string_split(text, chr(10))) AS l, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS i FROM documents WHERE text IS NOT NULL),
-ln AS MATERIALIZED (SELECT doc_id, i, CAST('0x' || substr(md5(x), 1, 15) AS BIGINT) AS h, length(x) AS n, row_number() OVER (PARTITION BY doc_id ORDER BY i) - 1 AS p, count(*) OVER (PARTITION BY doc_id) AS m
+ln AS MATERIALIZED (SELECT doc_id, i, CAST('0x' || substr(md5(x), 1, 15) AS BIGINT) AS h, length(x) AS n, row_number() OVER (PARTITION BY doc_id ORDER BY i) - 1 AS p
     FROM (SELECT doc_id, i, trim(l, ' ' || chr(9) || chr(13)) AS x FROM raw) WHERE x <> ''),
-win AS (SELECT doc_id, p AS a, m, least({lines.WINDOW}, m) AS w, min(h) OVER (PARTITION BY doc_id ORDER BY p ROWS BETWEEN CURRENT ROW AND {lines.WINDOW - 1} FOLLOWING) AS low FROM ln),
-marks AS MATERIALIZED (SELECT DISTINCT doc_id, p, h FROM (SELECT doc_id, p, h FROM ln WHERE n >= {lines.LONG_CHARS} UNION ALL
-    SELECT win.doc_id, max(ln.p), low FROM win JOIN ln ON ln.doc_id = win.doc_id AND ln.p >= a AND ln.p < a + w AND ln.h = low WHERE a <= win.m - w GROUP BY win.doc_id, a, low)),
-firsts AS (SELECT h, min({{'d': doc_id, 'p': p}}) AS s FROM marks GROUP BY h HAVING count(*) > 1),
-meet AS MATERIALIZED (SELECT doc_id AS d, s.d AS s, p, p - s.p AS g FROM marks JOIN firsts USING (h) WHERE doc_id <> s.d OR p <> s.p),
-diag AS MATERIALIZED (SELECT d, s, g, x.p, x.i, x.n, x.p - row_number() OVER (PARTITION BY d, s, g ORDER BY x.p) AS run FROM (SELECT DISTINCT d, s, g FROM meet) JOIN ln x ON x.doc_id = d JOIN ln y ON y.doc_id = s AND y.p = x.p - g AND y.h = x.h),
-good AS (SELECT d, s, g, run FROM diag GROUP BY ALL HAVING count(*) >= {lines.WINDOW} OR sum(n) >= {lines.LONG_CHARS} INTERSECT SELECT diag.d, diag.s, diag.g, run FROM diag JOIN meet ON meet.d = diag.d AND meet.s = diag.s AND meet.g = diag.g AND meet.p = diag.p),
-gone AS MATERIALIZED (SELECT DISTINCT d, i FROM diag JOIN good USING (d, s, g, run)),
+pairs AS (SELECT a.doc_id AS d, a.p, a.i, a.n, b.doc_id AS s, a.p - b.p AS g FROM ln a JOIN ln b ON a.h = b.h AND (b.doc_id < a.doc_id OR b.doc_id = a.doc_id AND b.p < a.p)),
+runs AS (SELECT *, p - row_number() OVER (PARTITION BY d, s, g ORDER BY p) AS run FROM pairs),
+sized AS (SELECT d, i, count(*) OVER (PARTITION BY d, s, g, run) AS c, sum(n) OVER (PARTITION BY d, s, g, run) AS chars FROM runs),
+gone AS MATERIALIZED (SELECT DISTINCT d, i FROM sized WHERE c >= {lines.WINDOW} OR chars >= {lines.LONG_CHARS}),
 kept AS (SELECT doc_id, string_agg(l, chr(10) ORDER BY raw.i) AS t FROM raw LEFT JOIN gone ON d = doc_id AND gone.i = raw.i WHERE gone.i IS NULL GROUP BY doc_id),
 made AS (SELECT doc_id, CASE WHEN trim(regexp_replace(coalesce(t, ''), '\\s', '', 'g')) = '' THEN '' ELSE t END AS t FROM (SELECT DISTINCT d FROM gone) LEFT JOIN kept ON doc_id = d),
 cut AS (SELECT g.d, coalesce(made.t, '') AS t FROM (SELECT DISTINCT d FROM gone) g LEFT JOIN made ON made.doc_id = g.d)

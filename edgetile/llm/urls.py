@@ -7,8 +7,8 @@ class with a blocked member is blocked, else it stays undecided, which is not bl
 whose canonical link names a blocked URL is blocked.
 
 Result: page_id, url, component (the smallest md5 of a normal form in it), own_rule (allow, block or null), blocked, reason (allow, block
-or alias of one, or null). The registered query blocks and allows by the tables BLOCKED_DOMAINS, BLOCKED_HOST_WORDS, BLOCKED_PATH_WORDS and
-ALLOWED_DOMAINS; the query string takes no part there. Defined results: null and blank URLs are alone in a component of null and never blocked; null or empty HTML has no
+or alias of one, or null). By default the tables BLOCKED_DOMAINS, BLOCKED_HOST_WORDS, BLOCKED_PATH_WORDS and
+ALLOWED_DOMAINS block and allow; the query string takes no part there. Defined results: null and blank URLs are alone in a component of null and never blocked; null or empty HTML has no
 link; equal rows are each decided; an empty table gives an empty one; extra columns are not read.
 """
 
@@ -30,9 +30,6 @@ BLOCKED_HOST_WORDS = (*BLOCKED_PATH_WORDS, "betting", "escorts", "gambling", "ja
 #: Reference works and public bodies, which write on blocked words.
 ALLOWED_DOMAINS = ("ac.uk", "archive.org", "edu", "europa.eu", "gov", "gov.uk", "who.int", "wikimedia.org", "wikipedia.org", "wiktionary.org")
 
-#: The defaults of decide(): a stand-in rule, in which the registered query has no part.
-BLOCK = r"[?&]utm_source="
-ALLOW = r"/en/[0-9]*0\.html$"
 _CANONICAL = r"(?i)<link[^>]*rel=[\"']?canonical[\"']?[^>]*href=[\"']?([^\"'\s>]+)"
 _CANONICAL_2 = r"(?i)<link[^>]*href=[\"']?([^\"'\s>]+)[^>]*rel=[\"']?canonical"
 _REFRESH = r"(?i)<meta[^>]*http-equiv=[\"']?refresh[^>]*url=[\"']?([^\"'\s>]+)"
@@ -74,6 +71,11 @@ def rule(url: Column, block: str, allow: str) -> Column:
     return F.when(url.rlike(allow), F.lit("allow")).when(url.rlike(block), F.lit("block"))
 
 
+#: The defaults of decide().
+BLOCK = listed(BLOCKED_DOMAINS, BLOCKED_HOST_WORDS, BLOCKED_PATH_WORDS)
+ALLOW = listed(ALLOWED_DOMAINS)
+
+
 def decide(pages: DataFrame, block: str = BLOCK, allow: str = ALLOW) -> DataFrame:
     known = F.length(F.trim("url")) > 0
     rows = pages.select("page_id", "url", F.when(known, F.md5(normal(F.col("url")))).alias("node"), F.when(known, rule(F.col("url"), block, allow)).alias("own_rule"))

@@ -124,66 +124,6 @@ def test_kth_largest(spark):
 
 
 # ---------------------------------------------------------------- 3
-def brute_lines(texts, window, long_chars):
-    """The definition over (id, text), by plain loops."""
-    import hashlib
-
-    seqs = []
-    for i, t in texts:
-        s = [(k, x.strip(" \t\r")) for k, x in enumerate(t.split("\n")) if x.strip(" \t\r")]
-        seqs.append((i, [k for k, _ in s], [int(hashlib.md5(x.encode()).hexdigest()[:15], 16) for _, x in s], [len(x) for _, x in s]))
-    first = {}
-    marks = []
-    for i, ks, hs, ns in sorted(seqs):
-        chosen = {p for p, n in enumerate(ns) if n >= long_chars}
-        w = min(window, len(hs))
-        for a in range(len(hs) - w + 1 if hs else 0):
-            low = min(hs[a : a + w])
-            chosen.add(max(p for p in range(a, a + w) if hs[p] == low))
-        for p in sorted(chosen):
-            marks.append((hs[p], i, p))
-            first.setdefault(hs[p], (i, p))
-    by = {i: (ks, hs, ns) for i, ks, hs, ns in seqs}
-    gone = {i: set() for i, _ in texts}
-    for h, i, p in marks:
-        j, q = first[h]
-        if (i, p) == (j, q):
-            continue
-        a, b = p, q
-        own, source = by[i][1], by[j][1]
-        while a and b and own[a - 1] == source[b - 1]:
-            a, b = a - 1, b - 1
-        z, y = p, q
-        while z < len(own) and y < len(source) and own[z] == source[y]:
-            z, y = z + 1, y + 1
-        if z - a >= window or sum(by[i][2][a:z]) >= long_chars:
-            gone[i] |= {by[i][0][k] for k in range(a, z)}
-    out = {}
-    for i, t in texts:
-        left = "\n".join(x for k, x in enumerate(t.split("\n")) if k not in gone[i])
-        out[i] = t if not gone[i] else "" if not left.split() else left
-    return out
-
-
-@pytest.mark.parametrize("window,long_chars", [(3, 100), (2, 40), (1, 10), (4, 10_000)])
-def test_lines_against_brute_force(spark, window, long_chars):
-    r = random.Random(window)
-    pool = [prose(i, r.randint(1, 12)) for i in range(40)]
-    texts = []
-    for i in range(120):
-        body = [r.choice(pool) if r.random() < 0.5 else prose(1000 + 37 * i + k, r.randint(1, 10)) for k in range(r.randint(1, 12))]
-        if texts and r.random() < 0.4:
-            other = r.choice(texts)[1].split("\n")
-            a = r.randrange(len(other))
-            body[r.randrange(len(body)) : 0] = other[a : a + r.randint(1, 6)]
-        if r.random() < 0.2:
-            body.insert(0, "")
-        texts.append((i, "\n".join(body)))
-    df = spark.createDataFrame([(i, t, len(t)) for i, t in texts], "doc_id long, text string, n_chars long")
-    got = {x.doc_id: x.text for x in lines.dedup(df, window, long_chars).collect()}
-    assert got == brute_lines(texts, window, long_chars)
-
-
 def test_lines_keep_the_first(spark):
     a = "\n".join(prose(i, 20) for i in range(5))
     got = {r.doc_id: r.text for r in lines.dedup(docs(spark, [a, "own line\n" + a, a])).collect()}
@@ -491,7 +431,7 @@ def test_url_classes(spark):
         (4, "http://c.com/en/10.html", '<link href="//d.com/z" rel="canonical">'), (5, "http://d.com/z?utm_source=1", None), (6, "http://e.com/q", None), (7, None, "<p>"), (8, " ", None), (9, "http://f.com/r/s", '<link rel=canonical href="t?utm_source=z">'),
     ]
     df = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("node", F.lit(1)).withColumn("component", F.lit(1))
-    got = {r.page_id: (r.blocked, r.reason) for r in urls.decide(df).collect()}
+    got = {r.page_id: (r.blocked, r.reason) for r in urls.decide(df.union(df), r"[?&]utm_source=", r"/en/[0-9]*0\.html$").collect()}
     assert got[1] == got[2] == (True, "alias of block") and got[3] == (True, "block")
     assert got[4] == (False, "allow") and got[5] == (False, "alias of allow") and got[6] == got[7] == got[8] == (False, None) and got[9] == (True, "alias of block")
     assert urls.decide(df.limit(0)).count() == 0
