@@ -13,7 +13,7 @@ from .model import Graph, undirected
 from .operators import apps, baselines, blocks, cost, incidence, order, semiring
 from .operators import global_queries as gq
 from .operators import targeted as t
-from .plans import planner, select, sqlapi
+from .plans import planner, sqlapi
 from .sources import graphs, ingest, store, synth
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -49,7 +49,7 @@ CTE = {
     "ps": "ps AS MATERIALIZED (SELECT DISTINCT l_partkey * 8 + 1 AS src, l_suppkey * 8 + 2 AS dst, 1e0 AS weight FROM lineitem)",
     "share": """share AS MATERIALIZED (WITH l AS (SELECT DISTINCT doc_id, md5(l) AS h FROM (SELECT doc_id, trim(l, ' ') AS l FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS l FROM documents)) WHERE length(l) >= 20),
         k AS (SELECT h FROM l GROUP BY h HAVING count(*) BETWEEN 2 AND 20) SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst, 1e0 AS weight FROM l a JOIN k USING (h) JOIN l b USING (h) WHERE a.doc_id < b.doc_id)""",
-    "chain": """chain AS MATERIALIZED (SELECT a.conv_id * 1024 + a.turn AS src, a.conv_id * 1024 + a.turn + 1 AS dst, 1e0 AS weight FROM (SELECT DISTINCT conv_id, turn FROM conversations) a
+    "chain": """chain AS MATERIALIZED (SELECT a.conv_id * 1048576 + a.turn AS src, a.conv_id * 1048576 + a.turn + 1 AS dst, 1e0 AS weight FROM (SELECT DISTINCT conv_id, turn FROM conversations) a
         JOIN (SELECT DISTINCT conv_id, turn FROM conversations) b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1)""",
     "kron": "kron AS MATERIALIZED (SELECT CAST("
     + " + ".join(f"[0,0,1,1,1,2,2][(i // {7**d}) % 7 + 1] * {3**d}" for d in range(KRON))
@@ -101,7 +101,6 @@ for _name, _make, _cte, _all in (
     query(sql(_cte, body=f"SELECT * FROM {_cte}"), _name)(_make)
 
 query(sql("web_text", body="SELECT * FROM web_text"), "edges_web")(graphs.web_links_text)
-query(None, "edges_vec_near")(graphs.vec_near)
 query(sql("kron", body="SELECT * FROM kron"), "edges_kron")(lambda spark, d: synth.kron(spark, KRON))
 
 
@@ -478,13 +477,6 @@ def rwr_diversity(spark, d):
     return r.select("qid", F.round("entropy", 9).alias("entropy"), F.round("variance", 9).alias("variance"), "size")
 
 
-@query()
-def rwr_edge_diversity(spark, d):
-    e = cut(graphs.user_flow(spark, d))
-    v = pick(e, 4)
-    return apps.edge_diversity(Graph(e), [(v[0], v[1]), (v[2], v[3])])
-
-
 _BFS = "bf AS (SELECT DISTINCT nid AS a, nid AS b, 0 AS h FROM (SELECT src AS nid FROM chain UNION SELECT dst FROM chain) UNION SELECT a, dst, h + 1 FROM bf JOIN chain ON b = src), f AS MATERIALIZED (SELECT a, b, min(h) AS h FROM bf GROUP BY a, b)"
 
 
@@ -508,8 +500,8 @@ MASKS, FM_ROUNDS = 8, 3
 
 
 def _fm() -> str:
-    z = lambda x: f"(CASE WHEN {x} = 0 THEN 32 ELSE length(bin({x})) - length(rtrim(bin({x}), '0')) END)"
-    h = lambda j: f"CAST('0x' || substr(md5('{j},' || CAST(nid AS VARCHAR)), 1, 8) AS BIGINT)"
+    z = lambda x: f"(CASE WHEN {x} = 0 THEN 60 ELSE length(bin({x})) - length(rtrim(bin({x}), '0')) END)"
+    h = lambda j: f"CAST('0x' || substr(md5('{j},' || CAST(nid AS VARCHAR)), 1, 15) AS BIGINT)"
     parts = ["s0 AS MATERIALIZED (SELECT nid, " + ", ".join(f"CAST(1 AS BIGINT) << {z(h(j))} AS m{j}" for j in range(MASKS)) + " FROM (SELECT src AS nid FROM flow UNION SELECT dst FROM flow))"]
     for k in range(FM_ROUNDS):
         near = ", ".join(f"bit_or(m{j}) AS x{j}" for j in range(MASKS))
@@ -528,11 +520,6 @@ def radius_fm_masks(spark, d):
     return v
 
 
-@query()
-def radius_fm(spark, d):
-    return gq.radius_sketch(Graph(cut(graphs.user_flow(spark, d))))
-
-
 @query()
 def radius_hll(spark, d):
     return gq.radius_hll(Graph(cut(graphs.turn_chain(spark, d))))
@@ -778,13 +765,8 @@ def core_numbers(spark, d):
     return t.core_numbers(Graph(cut(graphs.turn_chain(spark, d))))
 
 
-@query()
-def core_layout(spark, d):
-    return apps.core_layout(Graph(cut(graphs.doc_share(spark, d))))
-
-
 _XS = """xs AS MATERIALIZED (SELECT * FROM supply UNION ALL SELECT * FROM geo), va AS MATERIALIZED (SELECT s_suppkey * 8 + 2 AS nid FROM supplier JOIN nation ON n_nationkey = s_nationkey WHERE n_regionkey = 1),
-    vb AS MATERIALIZED (SELECT DISTINCT l_partkey * 8 + 1 AS nid FROM lineitem WHERE l_partkey % 7 = 0)"""
+    vb AS MATERIALIZED (SELECT DISTINCT l_partkey * 8 + 1 AS nid FROM lineitem)"""
 _X = "SELECT src, dst, weight FROM xs WHERE (src IN (SELECT nid FROM va) AND dst IN (SELECT nid FROM vb)) OR (src IN (SELECT nid FROM vb) AND dst IN (SELECT nid FROM va))"
 
 
@@ -792,7 +774,7 @@ def _cross(method):
     def run(spark, d):
         n = graphs.load(spark, d, "nation").where("n_regionkey = 1")
         a = graphs.load(spark, d, "supplier").join(n, F.col("s_nationkey") == F.col("n_nationkey")).select((F.col("s_suppkey") * 8 + 2).alias("nid"))
-        b = graphs.load(spark, d, "lineitem").where("l_partkey % 7 = 0").select((F.col("l_partkey") * 8 + 1).alias("nid")).distinct()
+        b = graphs.load(spark, d, "lineitem").select((F.col("l_partkey") * 8 + 1).alias("nid")).distinct()
         return t.cross_edges(Graph(cut(graphs.supply(spark, d, tree=True))), a, b, method)
 
     return run
@@ -1047,13 +1029,11 @@ def datasource_scan(spark, d):
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    from . import workloads
+    from . import tile_queries, workloads  # noqa: F401
 
     return QUERIES | workloads.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
+    queries()
     return dict(SQL)
-
-
-_ = select

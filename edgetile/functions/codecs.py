@@ -15,7 +15,8 @@ from ..shipping import ship
 
 ZIP_CELLS = 1 << 27  # the codec `auto` doesn't try zip on wider blocks
 ZIP_SEGMENT = 1 << 23
-BLOCK = "p bigint, q bigint, chunk bigint, l_p int, l_q int, m bigint, codec string, bits bigint, payload binary, weights binary, gr bigint, gc bigint"
+BLOCK = "p bigint, q bigint, chunk bigint, l_p int, l_q int, m bigint, codec string, bits bigint, payload binary, weights binary, lowest double, gr bigint, gc bigint"
+MOST_EDGES = 1 << 20  # edges of a block row
 
 
 def bit_length(x: np.ndarray) -> np.ndarray:
@@ -210,44 +211,59 @@ def edges_of(b: pa.RecordBatch, width: int, width_dst: int, most: int = 1 << 22)
         yield np.repeat(p[a:z] * width, n) + off % tall, np.repeat(q[a:z] * width_dst, n) + off // tall, weights_many(b.column(7).slice(a, z - a), n)
 
 
-def encode(tiles: DataFrame, codec: str, level: int = 6) -> DataFrame:
-    """Tiles with gr, gc (and chunk, else 0) to block rows: one shuffle by grid, edges sorted within, then blocks cut from the sorted run,
-    the open block being carried from one Arrow batch to the next."""
+def encode(tiles: DataFrame, codec: str, level: int = 6, most: int = MOST_EDGES, spread: bool = True) -> DataFrame:
+    """Tiles with gr, gc (and chunk, else 0) to block rows: one shuffle, in ranges of (grid, block) so that a grid takes as many tasks as it has data for
+    (spread=False: a task a grid); edges are sorted within, then blocks cut from the sorted run, the open block being carried from one Arrow batch
+    to the next. A block of more than `most` edges becomes several rows with chunks of their own."""
     ship(tiles.sparkSession)
     if "chunk" not in tiles.columns:
         tiles = tiles.withColumn("chunk", F.lit(0).cast("long"))
     keys = ["gr", "gc", "p", "q", "chunk"]
-    runs = tiles.select(*keys, "off", "l_p", "l_q", "weight").repartition("gr", "gc").sortWithinPartitions(*keys, "off")
+    runs = tiles.select(*keys, "off", "l_p", "l_q", "weight")
+    runs = (runs.repartitionByRange(*keys) if spread else runs.repartition("gr", "gc")).sortWithinPartitions(*keys, "off")
 
     def cut(batches: Iterator[pa.RecordBatch]):
-        held: list[list[np.ndarray]] = []  # pieces of the open block, put together once it ends
+        held: list[list[np.ndarray]] = []  # pieces of the open block
+        count, key, again = 0, None, 0  # edges held, and how many rows of the open block are out
 
         def rows(parts: list[np.ndarray], final: bool):
+            """Rows of the blocks in parts that are complete, and the rest."""
+            nonlocal key, again
             gr, gc, p, q, ch, off, lp, lq, w = parts
-            same = (np.diff(gr) == 0) & (np.diff(gc) == 0) & (np.diff(p) == 0) & (np.diff(q) == 0) & (np.diff(ch) == 0)
+            same = np.logical_and.reduce([np.diff(x) == 0 for x in (gr, gc, p, q, ch)])
             starts = np.concatenate([[0], np.flatnonzero(~same) + 1])
             stops = np.append(starts[1:], len(p))
-            stop = len(starts) if final else len(starts) - 1
-            out: list[list] = [[] for _ in range(12)]
-            for a, z in zip(starts[:stop], stops[:stop]):
-                name, raw, bits = encode_one(off[a:z], int(lp[a]), int(lq[a]), codec, level)
-                ws = pack_weights(w[a:z])
-                for column, value in zip(out, (int(p[a]), int(q[a]), int(ch[a]), int(lp[a]), int(lq[a]), int(z - a), name, bits, raw, ws, int(gr[a]), int(gc[a]))):
-                    column.append(value)
-            kinds = [pa.int64()] * 3 + [pa.int32()] * 2 + [pa.int64(), pa.string(), pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int64()]
-            names = ["p", "q", "chunk", "l_p", "l_q", "m", "codec", "bits", "payload", "weights", "gr", "gc"]
-            batch = pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds)], names)
-            return batch, None if final else [x[starts[-1] :] for x in parts]
+            out: list[list] = [[] for _ in range(13)]
+            for k, (a, z) in enumerate(zip(starts.tolist(), stops.tolist())):
+                mine = tuple(int(x[a]) for x in (gr, gc, p, q, ch))
+                if mine != key:
+                    key, again = mine, 0
+                last = k == len(starts) - 1
+                if last and not final and z - a <= most:
+                    break
+                for c in range(a, z, most):
+                    if last and not final and z - c <= most:
+                        break
+                    y = min(z, c + most)
+                    name, raw, bits = encode_one(off[c:y], int(lp[a]), int(lq[a]), codec, level)
+                    row = (*mine[2:4], mine[4] + again, int(lp[a]), int(lq[a]), y - c, name, bits, raw, pack_weights(w[c:y]), float(w[c:y].min()), *mine[:2])
+                    for column, value in zip(out, row):
+                        column.append(value)
+                    again += 1
+                    a = y
+            kinds = [pa.int64()] * 3 + [pa.int32()] * 2 + [pa.int64(), pa.string(), pa.int64(), pa.binary(), pa.binary(), pa.float64(), pa.int64(), pa.int64()]
+            names = [x.split()[0] for x in BLOCK.split(", ")]
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds)], names), None if final else [x[a:] for x in parts]
 
         for b in batches:
             if not b.num_rows:
                 continue
-            parts = [c.to_numpy(zero_copy_only=False) for c in b.columns]
-            if held and all(parts[k][0] == parts[k][-1] == held[0][k][0] for k in range(5)):
-                held.append(parts)
+            held.append([c.to_numpy(zero_copy_only=False) for c in b.columns])
+            count += b.num_rows
+            if count <= most and all(x[k][0] == x[k][-1] == held[0][k][0] for x in (held[-1],) for k in range(5)):
                 continue
-            batch, rest = rows([np.concatenate(x) for x in zip(*held, parts)], False)
-            held = [rest]
+            batch, rest = rows([np.concatenate(x) for x in zip(*held)], False)
+            held, count = [rest], len(rest[0])
             if batch.num_rows:
                 yield batch
         if held:

@@ -20,14 +20,15 @@ class Graph:
     store: object = None
     selection: bool = True
     trace: list = field(default_factory=list)
+    raw_path: str | None = None  # of a plain edge file
 
-    def edges(self, kind: str = "global", nodes: list[int] | None = None) -> DataFrame:
-        """Edges that a query of this kind over these nodes may need: all of a raw table, the selected grids of a store."""
+    def edges(self, kind: str = "global", nodes: list[int] | None = None, places: dict | None = None) -> DataFrame:
+        """Edges that a query of this kind over these nodes, or places, may need: all of a raw table, the selected grids of a store."""
         if self.store is None:
             return self.table
-        if kind == "global" or nodes is None or not self.selection:
+        if kind == "global" or nodes is None and places is None or not self.selection:
             return self.store.edges()
-        return self.store.edges(kind, nodes)
+        return self.store.edges(kind, nodes, places)
 
     def nodes(self) -> DataFrame:
         if self.node_table is not None:

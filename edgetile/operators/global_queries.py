@@ -190,8 +190,8 @@ def effective_diameter(g: Graph, direction: str = "out", quantile: float = 0.9)
 def sketch_masks(nodes: DataFrame, masks: int) -> DataFrame:
     """(nid, m0, m1, ...): one bit a mask, at a geometric position taken from md5(mask, node)."""
     def bit(j: int) -> Column:
-        x = md5_int(str(j), F.col("nid"))
-        zeros = F.length(F.regexp_extract(F.reverse(F.lpad(F.bin(x), 32, "0")), "^0*", 0))
+        x = md5_int(str(j), F.col("nid"), digits=15)
+        zeros = F.length(F.regexp_extract(F.reverse(F.lpad(F.bin(x), 60, "0")), "^0*", 0))
         return F.call_function("shiftleft", F.lit(1).cast("long"), zeros.cast("int")).alias(f"m{j}")
 
     return nodes.select("nid", *[bit(j) for j in range(masks)])

@@ -51,6 +51,11 @@ def by_attribute(edges: DataFrame, attributes: DataFrame, columns: list[str]) ->
     return dense_ids(n, [*[f"_{c}" for c in columns], "ext"]).select("ext", "nid")
 
 
+def by_degree(edges: DataFrame, end: str = "src") -> DataFrame:
+    """The nodes of one end only, best connected first: rows and columns of a bipartite graph are ordered and cut each by themselves."""
+    return dense_ids(edges.groupBy(F.col(end).alias("ext")).agg((-F.count("*")).alias("_d")), ["_d", "ext"]).select("ext", "nid")
+
+
 def shingle(edges: DataFrame, num_hashes: int = 2, seed: int = 1) -> DataFrame:
     """Min-hashes of the out-neighbour sets as sort key; nodes without out-edges use their in-neighbours."""
     mins = [F.min(F.md5(F.concat_ws(",", F.lit(f"{seed}:{j}"), F.col("u").cast("string")))).alias(f"s{j}") for j in range(num_hashes)]
@@ -88,7 +93,8 @@ def hub_peel(edges: DataFrame, frac: float = 0.02, max_rounds: int = 10) -> Data
         if size <= take:
             break
         degree = left.join(rest.groupBy(F.col("u").alias("ext")).count(), "ext", "left").select("ext", F.coalesce("count", F.lit(0)).alias("d"))
-        hubs = cut(degree.orderBy(F.desc("d"), "ext").limit(take))
+        # the best `take` by a numbering in that order: no single task sorts a share of all nodes
+        hubs = cut(dense_ids(degree.withColumn("_d", -F.col("d")), ["_d", "ext"], "_n").where(F.col("_n") < take).select("ext", "d"))
         parts.append(hubs.select("ext", F.lit(k).cast("long").alias("a"), (-F.col("d")).alias("b"), F.lit(0).cast("long").alias("c")))
         gone = hubs.select("ext")
         rest = cut(rest.join(gone, rest.u == gone.ext, "left_anti").join(gone, rest.v == gone.ext, "left_anti"))

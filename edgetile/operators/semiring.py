@@ -31,8 +31,8 @@ class Semiring:
     reduce: Callable[[Column], Column]
     assign: Callable[[Column, Column], Column]
     zero: object
-    product: Callable[[np.ndarray, np.ndarray], np.ndarray]
-    fold: np.ufunc
+    product: Callable[[np.ndarray, np.ndarray], np.ndarray] | None = None
+    fold: np.ufunc | None = None
     weighted: bool = False
 
 
@@ -110,6 +110,8 @@ def tile_mxv(graph: Graph, vector: DataFrame | str, semiring: Semiring = PLUS_TI
     fold their products by node, so that only partial results are shuffled. vector: a table, or the folder of a written one. unit: all
     weights count 1; columns: several value columns at once; batch: with qid (integers). Null entries are absent."""
     store = graph.store
+    if semiring.product is None or semiring.fold is None:
+        raise ValueError("a semiring on tiles needs product and fold")
     ship(store.spark)
     path = vector if isinstance(vector, str) else write_vector(vector)[1]
     kinds = dict(store.spark.read.parquet(path).dtypes)

@@ -9,11 +9,10 @@ from pyspark.sql import functions as F
 
 from ..iterate import cut
 from ..model import Graph, undirected
+from ..plans import select
 from . import incidence
 from .global_queries import components
 
-SELECT_LIMIT = 10_000  # node lists above this are not collected for grid selection; the scan then takes all grids
-
 
 def _spark(g: Graph) -> SparkSession:
     return g.store.spark if g.store is not None else g.table.sparkSession
@@ -25,12 +24,9 @@ def node_frame(g: Graph, nodes) -> DataFrame:
     return _spark(g).createDataFrame([(int(v),) for v in nodes], "nid bigint")
 
 
-def _literals(g: Graph, nodes: DataFrame) -> list[int] | None:
-    """The node list for grid selection if the graph has a store and the list is small."""
-    if not g.stored:
-        return None
-    got = [r[0] for r in nodes.select("nid").distinct().limit(SELECT_LIMIT + 1).collect()]
-    return None if len(got) > SELECT_LIMIT else got
+def _places(g: Graph, nodes: DataFrame) -> dict | None:
+    """Where the nodes are in the store's grid, for selection."""
+    return select.places(g.store.manifest, nodes) if g.stored else None
 
 
 def neighbors(g: Graph, v: int, direction: str = "out", include_self: bool = False) -> DataFrame:
@@ -45,7 +41,7 @@ def neighbors(g: Graph, v: int, direction: str = "out", include_self: bool = Fal
 def _step(g: Graph, frontier: DataFrame, direction: str, batch: bool = False) -> DataFrame:
     """Distinct (qid,) nid one step from the frontier."""
     keys = ["qid"] if batch else []
-    e = g.edges({"both": "both"}.get(direction, direction), _literals(g, frontier))
+    e = g.edges({"both": "both"}.get(direction, direction), places=_places(g, frontier))
     parts = []
     for near, far, name in (("src", "dst", "out"), ("dst", "src", "in")):
         if direction in (name, "both"):
@@ -81,7 +77,7 @@ def k_neighbors(g: Graph, v, k: int, direction: str = "in", mode: str = "within"
 def induced_subgraph(g: Graph, nodes, method: str = "semijoin") -> DataFrame:
     """(src, dst, weight) with both ends in the set."""
     q = node_frame(g, nodes)
-    e = g.edges("induced", _literals(g, q))
+    e = g.edges("induced", places=_places(g, q))
     return {"semijoin": incidence.semijoin, "count": incidence.count_to_two}[method](e, q)
 
 
@@ -146,12 +142,18 @@ def cross_edges(g: Graph, v1, v2, method: str = "direct") -> DataFrame:
     if method == "difference":
         whole, one, two = (induced_subgraph(g, x).select("src", "dst", "weight") for x in (a.union(b), a, b))
         return whole.join(one, ["src", "dst"], "left_anti").join(two, ["src", "dst"], "left_anti")
-    e = incidence.semijoin(g.edges("induced", _literals(g, a.union(b))), a.union(b))
+    e = incidence.semijoin(g.edges("induced", places=_places(g, a.union(b))), a.union(b))
     side = a.withColumn("s", F.lit(1)).union(b.withColumn("s", F.lit(2))).distinct()
     marked = e.join(side.select(F.col("nid").alias("_a"), F.col("s").alias("sa")), F.col("src") == F.col("_a")).join(side.select(F.col("nid").alias("_b"), F.col("s").alias("sb")), F.col("dst") == F.col("_b"))
     return marked.where("sa <> sb").select("src", "dst", "weight")
 
 
+def lowest_weight(g: Graph) -> float:
+    """Of a store from its manifest, without a scan."""
+    low = g.store.manifest["lowest"] if g.store is not None and "lowest" in g.store.manifest else g.edges().agg(F.min("weight")).first()[0]
+    return 0.0 if low is None else low
+
+
 def sssp(g: Graph, source, max_len: int, direction: str = "from", keep: bool = True, unit: bool = False) -> DataFrame:
     """(nid, dist) within max_len edges, or (qid, nid, dist) if source is a table (qid, nid). direction from: distances from the source; to:
     distances to it. keep=False is the literal recursion, which forgets shorter paths."""
@@ -161,10 +163,10 @@ def sssp(g: Graph, source, max_len: int, direction: str = "from", keep: bool = T
     near, far = ("src", "dst") if direction == "from" else ("dst", "src")
     dist = start.withColumn("dist", F.lit(0.0))
     frontier = dist
-    if not unit and not g.edges().where("weight < 0").isEmpty():
+    if not unit and lowest_weight(g) < 0:
         raise ValueError("negative weights")
     for _ in range(max_len):
-        e = g.edges("out" if direction == "from" else "in", _literals(g, frontier))
+        e = g.edges("out" if direction == "from" else "in", places=_places(g, frontier))
         w = F.lit(1.0) if unit else F.col("weight")
         reached = e.join(frontier.withColumnRenamed("nid", "_f"), F.col(near) == F.col("_f")).groupBy(*keys, F.col(far).alias("nid")).agg(F.min(w + F.col("dist")).alias("dist"))
         if not keep:

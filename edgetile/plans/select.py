@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
@@ -29,9 +29,34 @@ def grids(manifest: dict, kind: str, nodes: list[int] | None = None) -> list[tup
     return [(r, c) for r in rows for c in cols if keep(r, c)]
 
 
-def predicate(manifest: dict, kind: str, nodes: list[int]) -> tuple[Column, Column]:
+BLOCK_LIST = 1_000  # blocks that a predicate names one by one; above it rows are pruned by grid alone
+
+
+def places(manifest: dict, nodes: DataFrame) -> dict:
+    """Grid rows and columns of a table of nodes (nid), and their blocks if they are few: what a selection needs of a node set of any size. The lists
+    are bounded by the side of the grid, not by the nodes."""
+    at = nodes.select(F.floor(F.col("nid") / manifest["width"]).alias("p"), F.floor(F.col("nid") / manifest["width_dst"]).alias("q"))
+    at = at.select("p", "q", F.floor(F.col("p") / manifest["rows_per_grid"]).alias("gr"), F.floor(F.col("q") / manifest["cols_per_grid"]).alias("gc"))
+    few = lambda c: F.when(F.approx_count_distinct(c) <= BLOCK_LIST, F.lit(True)).alias(f"few_{c}")
+    got = at.agg(F.collect_set("gr").alias("gr"), F.collect_set("gc").alias("gc"), few("p"), few("q")).first()
+    out = {"gr": sorted(got["gr"]), "gc": sorted(got["gc"]), "p": None, "q": None}
+    for c in ("p", "q"):
+        if got[f"few_{c}"]:
+            out[c] = sorted(at.agg(F.collect_set(c)).first()[0])
+    return out
+
+
+def predicate(manifest: dict, kind: str, nodes: list[int] | None = None, at: dict | None = None) -> tuple[Column, Column | None]:
     """(partition predicate, block predicate): the first prunes folders, the second reaches the Parquet row groups."""
-    p, q, gr, gc = spans(manifest, nodes)
-    row, col = F.col("gr").isin(gr), F.col("gc").isin(gc)
-    brow, bcol = F.col("p").isin(p), F.col("q").isin(q)
-    return {"in": (col, bcol), "out": (row, brow), "both": (row | col, brow | bcol), "literal": (row | col, brow | bcol), "induced": (row & col, brow & bcol)}[kind]
+    if at is None:
+        p, q, gr, gc = spans(manifest, nodes)
+    else:
+        p, q, gr, gc = at["p"], at["q"], at["gr"], at["gc"]
+    none = F.lit(False)
+    row, col = F.col("gr").isin(gr) if gr else none, F.col("gc").isin(gc) if gc else none
+    brow, bcol = (None if x is None else F.col(c).isin(x) if x else none for c, x in (("p", p), ("q", q)))
+    grid = {"in": col, "out": row, "both": row | col, "literal": row | col, "induced": row & col}[kind]
+    wanted = {"in": [bcol], "out": [brow], "both": [brow, bcol], "literal": [brow, bcol], "induced": [brow, bcol]}[kind]
+    if any(x is None for x in wanted):
+        return grid, None
+    return grid, wanted[0] if len(wanted) == 1 else brow & bcol if kind == "induced" else brow | bcol

@@ -66,7 +66,7 @@ def doc_share(spark: SparkSession, sf_dir: str, least_chars: int = 20, most_docs
 def turn_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = load(spark, sf_dir, "conversations").select("conv_id", "turn").distinct()
     nxt = t.select("conv_id", (F.col("turn") - 1).alias("turn"))
-    return t.join(nxt, ["conv_id", "turn"]).select((F.col("conv_id") * 1024 + F.col("turn")).alias("src"), (F.col("conv_id") * 1024 + F.col("turn") + 1).alias("dst"), F.lit(1.0).alias("weight"))
+    return t.join(nxt, ["conv_id", "turn"]).select((F.col("conv_id") * (1 << 20) + F.col("turn")).alias("src"), (F.col("conv_id") * (1 << 20) + F.col("turn") + 1).alias("dst"), F.lit(1.0).alias("weight"))
 
 
 def vec_near(spark: SparkSession, sf_dir: str, least: float = 0.3) -> DataFrame:

@@ -8,29 +8,30 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import codecs
-from ..iterate import scratch
+from ..iterate import drop, scratch
 from ..model import Graph
 from ..operators import blocks, order
 from ..plans import select
 
 #: (clustered order, codec, placement, grid selection); None: the plain edge file
 SCHEMES = {"RAW": None, "NNB": (False, "raw", "grid", False), "NCB": (False, "gamma", "grid", False), "CCB": (True, "gamma", "grid", False), "CCB+GS": (True, "gamma", "grid", True)}
-META_BITS = 64  # block row and column number, in the estimates
 
 
 class Store:
     def __init__(self, spark: SparkSession, path: str, manifest: dict):
         self.spark, self.path, self.manifest = spark, path, manifest
 
-    def blocks(self, kind: str = "global", nodes: list[int] | None = None) -> DataFrame:
+    def blocks(self, kind: str = "global", nodes: list[int] | None = None, places: dict | None = None) -> DataFrame:
+        """Block rows of the grids that a query of this kind needs, over listed nodes or over places (see select.places)."""
         df = self.spark.read.schema(codecs.BLOCK).parquet(f"{self.path}/tiles")
-        if kind != "global" and nodes is not None:
-            grids, rows = select.predicate(self.manifest, kind, nodes)
-            df = df.where(grids).where(rows)
+        if kind != "global" and (nodes is not None or places is not None):
+            grids, rows = select.predicate(self.manifest, kind, nodes, places)
+            df = df.where(grids)
+            df = df if rows is None else df.where(rows)
         return df
 
-    def edges(self, kind: str = "global", nodes: list[int] | None = None) -> DataFrame:
-        return codecs.decode(self.blocks(kind, nodes), self.manifest["width"], self.manifest["width_dst"])
+    def edges(self, kind: str = "global", nodes: list[int] | None = None, places: dict | None = None) -> DataFrame:
+        return codecs.decode(self.blocks(kind, nodes, places), self.manifest["width"], self.manifest["width_dst"])
 
     def files(self, kind: str = "global", nodes: list[int] | None = None) -> DataFrame:
         """(file, blocks, bytes) that a query reads."""
@@ -41,23 +42,51 @@ class Store:
         return df.groupBy(F.input_file_name().alias("file")).agg(F.count("*").alias("blocks"), F.sum(size).alias("bytes"))
 
 
-def write(edges: DataFrame, path: str, n: int, width: int = 1 << 16, codec: str = "gamma", place: str = "grid", files: int = 9, width_dst: int | None = None, max_edges_per_tile: int | None = None, max_records_per_file: int = 0, extra: dict | None = None) -> Store:
-    """Encode and write edges (dense ids): a single shuffle by grid, one file a grid. Payload pages are not compressed again."""
+GRID_BYTES = 256 << 20
+
+
+def write(edges: DataFrame, path: str, n: int, width: int = 1 << 16, codec: str = "gamma", place: str = "grid", files: int | None = None, width_dst: int | None = None, max_edges_per_tile: int = codecs.MOST_EDGES, max_records_per_file: int = 0, extra: dict | None = None) -> Store:
+    """Encode and write edges (dense ids): a single shuffle by ranges of grid and block. files: number of grids, by default one for GRID_BYTES of edges at 4
+    bytes each (a square number for the grid placement). Payload and weights are compressed already, so the pages aren't again. The manifest
+    gets blocks, edges, payload bits and the lowest weight from the columns beside the payload."""
     spark = edges.sparkSession
     wd = width_dst or width
+    if files is None:
+        files = max(1, math.isqrt(edges.count() * 4 // GRID_BYTES)) ** 2
     k, kd = -(-n // width), -(-n // wd)
     gr, gc = blocks.placement(place, max(k, kd), files)
-    tiles = blocks.tile(edges, n, width, n, wd, max_edges_per_tile).withColumns({"gr": gr, "gc": gc})
-    writer = codecs.encode(tiles, codec).write.partitionBy("gr", "gc").option("compression", "none").option("maxRecordsPerFile", max_records_per_file)
+    tiles = blocks.tile(edges, n, width, n, wd).withColumns({"gr": gr, "gc": gc})
+    writer = codecs.encode(tiles, codec, most=max_edges_per_tile).write.partitionBy("gr", "gc").option("compression", "none").option("maxRecordsPerFile", max_records_per_file)
     writer.parquet(f"{path}/tiles")
     side = max(k, kd)
     rows_per = {"grid": -(-side // max(1, math.isqrt(files))), "horizontal": -(-side // files), "vertical": side}[place]
     cols_per = {"grid": rows_per, "horizontal": side, "vertical": -(-side // files)}[place]
-    manifest = {"n": n, "width": width, "width_dst": wd, "codec": codec, "place": place, "rows_per_grid": rows_per, "cols_per_grid": cols_per, "grid_rows": -(-k // rows_per), "grid_cols": -(-kd // cols_per), **(extra or {})}
+    manifest = {"n": n, "width": width, "width_dst": wd, "codec": codec, "place": place, "rows_per_grid": rows_per, "cols_per_grid": cols_per, "grid_rows": -(-k // rows_per), "grid_cols": -(-kd // cols_per), **totals(spark, path), **(extra or {})}
+    save(spark, path, manifest)
+    return Store(spark, path, manifest)
+
+
+def totals(spark: SparkSession, path: str) -> dict:
+    held = spark.read.schema(codecs.BLOCK).parquet(f"{path}/tiles").agg(F.count("*"), F.coalesce(F.sum("m"), F.lit(0)), F.coalesce(F.sum("bits"), F.lit(0)), F.min("lowest")).first()
+    return dict(zip(("blocks", "m", "bits", "lowest"), held))
+
+
+def save(spark: SparkSession, path: str, manifest: dict) -> None:
     import json
 
+    drop(spark, f"{path}/manifest")
     spark.createDataFrame([(json.dumps(manifest),)], "value string").coalesce(1).write.text(f"{path}/manifest")
-    return Store(spark, path, manifest)
+
+
+def disk_bytes(spark: SparkSession, path: str) -> int:
+    """Bytes of all data files below a path, footers included."""
+    hadoop = spark._jvm.org.apache.hadoop.fs.Path(path)
+    files = hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).listFiles(hadoop, True)
+    total = 0
+    while files.hasNext():
+        f = files.next()
+        total += 0 if f.getPath().getName().startswith(("_", ".")) else f.getLen()
+    return total
 
 
 def open(spark: SparkSession, path: str) -> Store:  # noqa: A001
@@ -66,11 +95,13 @@ def open(spark: SparkSession, path: str) -> Store:  # noqa: A001
     return Store(spark, path, json.loads(spark.read.text(f"{path}/manifest").first()[0]))
 
 
-def write_raw(edges: DataFrame, path: str, fmt: str = "text") -> None:
-    if fmt == "text":
-        edges.select(F.concat_ws("\t", "src", "dst")).write.text(path)
-    else:
-        edges.write.format(fmt).save(path)
+def write_raw(edges: DataFrame, path: str) -> DataFrame:
+    """The plain edge file: a line an edge, with the weight if any isn't 1. Returns its edges."""
+    spark = edges.sparkSession
+    plain = edges.where("weight <> 1").isEmpty()
+    edges.select("src", "dst", *([] if plain else ["weight"])).write.option("sep", "\t").csv(path)
+    read = spark.read.schema("src bigint, dst bigint" + ", weight double" * (not plain)).option("sep", "\t").csv(path)
+    return read.withColumn("weight", F.lit(1.0)) if plain else read
 
 
 def build(edges: DataFrame, scheme: str, path: str | None = None, width: int = 64, files: int = 9, ordering: str = "shingle", codec: str | None = None, seed: int = 1, clustered: DataFrame | None = None) -> tuple[Graph, DataFrame]:
@@ -91,7 +122,8 @@ def build(edges: DataFrame, scheme: str, path: str | None = None, width: int = 6
     n = node_map.count()
     numbered = order.relabel(use, node_map)
     if preset is None:
-        write_raw(numbered, f"{path}/edges", "parquet")
-        return Graph(spark.read.parquet(f"{path}/edges"), n, node_map), node_map
+        g = Graph(write_raw(numbered, f"{path}/edges"), n, node_map)
+        g.raw_path = f"{path}/edges"
+        return g, node_map
     store = write(numbered, path, n, width, codec or preset[1], preset[2], files, extra={"scheme": scheme, "ordering": ordering if preset[0] else "shuffled"})
     return Graph(None, n, node_map, store, selection=preset[3]), node_map

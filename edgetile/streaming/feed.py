@@ -4,10 +4,14 @@ from __future__ import annotations
 
 import uuid
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from ..iterate import cut, drop
+from ..model import EDGE
+
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
 
@@ -77,31 +81,68 @@ def drain(stream: DataFrame, mode: str = "append", checkpoint: str | None = None
     return stream.sparkSession.table(name)
 
 
-def maintain(stream: DataFrame, path: str, width: int, n: int, checkpoint: str, rows_per_grid: int = 4) -> StreamingQuery:
-    """Keep a store of distinct edges (src, dst < n) up to date: each micro-batch is written under its own batch number, so that a repeated
-    batch replaces itself, and compact() merges the deltas."""
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that the query's state operators dropped because they came after the watermark."""
+    return sum(o["numRowsDroppedByWatermark"] for p in query.recentProgress for o in p["stateOperators"])
+
+
+def maintain(stream: DataFrame, path: str, checkpoint: str, n: int | None = None, width: int = 64, files: int = 9) -> StreamingQuery:
+    """Keep a store of distinct edges (src, dst, weight) up to date: each micro-batch becomes delta tiles in the store's grids, under its own batch number, so that a
+    repeated batch replaces itself; compact() merges the deltas. n, width and files are those of a new store where path has none. Edges with
+    a null, negative or too large id go to quarantine/ of the store. Of equal edges in a batch the largest weight counts."""
+    from ..functions import codecs
     from ..operators import blocks
+    from ..sources import store
 
-    def one(batch: DataFrame, number: int) -> None:
-        e = batch.select("src", "dst", "weight").dropDuplicates(["src", "dst"]).where((F.col("src") < n) & (F.col("dst") < n))
-        gr, gc = blocks.grid(rows_per_grid)
-        from ..functions import codecs
+    spark = stream.sparkSession
+    try:
+        manifest = store.open(spark, path).manifest
+    except AnalysisException:
+        if n is None:
+            raise
+        manifest = store.write(spark.createDataFrame([], EDGE), path, n, width, files=files).manifest
 
-        tiles = blocks.tile(e, n, width).withColumns({"gr": gr, "gc": gc})
-        codecs.encode(tiles, "gamma").write.mode("overwrite").partitionBy("gr", "gc").option("compression", "none").parquet(f"{path}/delta/batch={number}")
+    def one(batch: DataFrame, number: int) -> None:
+        e = batch.select("src", "dst", "weight").groupBy("src", "dst").agg(F.max("weight").alias("weight"))
+        good = F.coalesce((F.col("src") >= 0) & (F.col("dst") >= 0) & (F.col("src") < manifest["n"]) & (F.col("dst") < manifest["n"]), F.lit(False))
+        e.where(~good).write.mode("overwrite").parquet(f"{path}/quarantine/batch={number}")
+        tiles = blocks.tile(e.where(good), manifest["n"], manifest["width"], manifest["n"], manifest["width_dst"])
+        gr, gc = F.floor(F.col("p") / manifest["rows_per_grid"]).cast("long"), F.floor(F.col("q") / manifest["cols_per_grid"]).cast("long")
+        coded = codecs.encode(tiles.withColumns({"gr": gr, "gc": gc}), manifest["codec"])
+        coded.write.mode("overwrite").partitionBy("gr", "gc").option("compression", "none").parquet(f"{path}/delta/batch={number}")
 
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def compact(spark: SparkSession, path: str, width: int, n: int, rows_per_grid: int = 4) -> DataFrame:
-    """Merge all deltas into one tile table and return its edges. Only grids with deltas are written (dynamic partition overwrite)."""
+def compact(spark: SparkSession, path: str) -> DataFrame:
+    """Merge all deltas into the tiles and return the store's edges. Only grids with deltas are read and rewritten; of equal edges the last batch's
+    counts. The merged grids are staged as a table of their own before any old one is replaced, and deltas are retired after
+    that, so that a compaction that breaks off can be run again."""
     from ..functions import codecs
     from ..operators import blocks
-
-    schema = codecs.BLOCK
-    delta = spark.read.schema(schema + ", batch bigint").option("basePath", f"{path}/delta").parquet(f"{path}/delta")
-    merged = codecs.decode(delta, width).groupBy("src", "dst").agg(F.max("weight").alias("weight"))
-    gr, gc = blocks.grid(rows_per_grid)
-    tiles = blocks.tile(merged, n, width).withColumns({"gr": gr, "gc": gc})
-    codecs.encode(tiles, "gamma").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("gr", "gc").option("compression", "none").parquet(f"{path}/tiles")
-    return codecs.decode(spark.read.schema(schema).parquet(f"{path}/tiles"), width)
+    from ..sources import store
+
+    s = store.open(spark, path)
+    m = s.manifest
+    try:
+        delta = spark.read.schema(codecs.BLOCK + ", batch bigint").option("basePath", f"{path}/delta").parquet(f"{path}/delta")
+        batches = [r[0] for r in delta.select("batch").distinct().collect()]  # one a batch since the last compaction
+    except AnalysisException:
+        batches = []
+    if batches:
+        edge = lambda df, batch: codecs.decode(df, m["width"], m["width_dst"]).withColumn("batch", F.lit(batch))
+        touched = delta.select("gr", "gc").distinct()
+        rows, columns = (sorted(r[0] for r in touched.select(c).distinct().collect()) for c in ("gr", "gc"))  # sides of the grid
+        old = s.blocks().where(F.col("gr").isin(rows) & F.col("gc").isin(columns)).join(F.broadcast(touched), ["gr", "gc"], "left_semi")  # a row a grid
+        every = edge(old, -1)
+        for b in batches:
+            every = every.union(edge(delta.where(F.col("batch") == b), b))
+        merged = every.groupBy("src", "dst").agg(F.max_by("weight", "batch").alias("weight"))
+        tiles = blocks.tile(merged, m["n"], m["width"], m["n"], m["width_dst"])
+        gr, gc = F.floor(F.col("p") / m["rows_per_grid"]).cast("long"), F.floor(F.col("q") / m["cols_per_grid"]).cast("long")
+        staged = cut(codecs.encode(tiles.withColumns({"gr": gr, "gc": gc}), m["codec"]))
+        staged.repartitionByRange("gr", "gc", "p", "q").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("gr", "gc").option("compression", "none").parquet(f"{path}/tiles")
+        for b in batches:
+            drop(spark, f"{path}/delta/batch={b}")
+        store.save(spark, path, m | store.totals(spark, path))
+    return store.open(spark, path).edges()

@@ -44,13 +44,50 @@ def test_streams(spark, sf):
 
 
 def test_store_upkeep(spark, sf, tmp_path):
-    q = feed.maintain(feed.edges(spark, sf), str(tmp_path / "s"), 64, 2000, str(tmp_path / "c"))
+    q = feed.maintain(feed.edges(spark, sf), str(tmp_path / "s"), str(tmp_path / "c"), n=2000)
     q.awaitTermination()
-    got = feed.compact(spark, str(tmp_path / "s"), 64, 2000).select("src", "dst")
+    got = feed.compact(spark, str(tmp_path / "s")).select("src", "dst")
     e = graphs.load(spark, sf, "events").select((F.col("user_id") * 8 + 5).alias("src"), (F.pmod(F.xxhash64("event_type"), F.lit(16)) * 8 + 6).alias("dst")).distinct()
     assert {tuple(r) for r in got.collect()} == {tuple(r) for r in e.collect()}
 
 
+def test_compaction_keeps_the_base(spark, tmp_path):
+    """A store of two edges and three batches: new edges, a changed weight, ids out of range, a second compaction without deltas."""
+    path = str(tmp_path / "s")
+    base = spark.createDataFrame([(0, 1, 1.0), (1, 2, 1.0), (90, 91, 4.0)], "src bigint, dst bigint, weight double")
+    store.write(base, path, 100, 8, files=9)
+    for k, rows in enumerate([[(2, 3, 1.0), (0, 1, 5.0)], [(0, 1, 7.0), (100, 1, 1.0), (None, 1, 1.0), (-1, 2, 1.0)]]):
+        spark.createDataFrame(rows, "src bigint, dst bigint, weight double").coalesce(1).write.mode("append").parquet(str(tmp_path / f"in/{k}"))
+        stream = spark.readStream.schema("src bigint, dst bigint, weight double").parquet(str(tmp_path / "in/*"))
+        feed.maintain(stream, path, str(tmp_path / "c")).awaitTermination()
+    want = {(0, 1, 7.0), (1, 2, 1.0), (2, 3, 1.0), (90, 91, 4.0)}
+    assert {tuple(r) for r in feed.compact(spark, path).collect()} == want
+    assert {tuple(r) for r in feed.compact(spark, path).collect()} == want
+    assert {r.src for r in spark.read.parquet(f"{path}/quarantine").collect()} == {100, None, -1}
+    assert store.open(spark, path).manifest["m"] == 4
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    from datetime import datetime, timedelta
+
+    day = datetime(2024, 1, 1)
+    for k, hours in enumerate([[0, 1, 30], [31], [2, 32]]):
+        rows = [(10 * k + i, day + timedelta(hours=h), 1, "a", 0.0, None) for i, h in enumerate(hours)]
+        spark.createDataFrame(rows, feed.EVENTS).coalesce(1).write.parquet(str(tmp_path / f"f{k}"))
+    import shutil
+    import time
+
+    (tmp_path / "in").mkdir()
+    for k in range(3):
+        shutil.copy(next((tmp_path / f"f{k}").glob("*.parquet")), tmp_path / f"in/events{k}.parquet")
+        time.sleep(1.1)
+    e = spark.readStream.schema(feed.EVENTS).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    counted = feed.tumbling(e.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "2 hours"))
+    q = counted.writeStream.format("noop").outputMode("append").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck")).start()
+    q.awaitTermination()
+    assert feed.late_rows(q) == 1
+
+
 def test_entry(spark):
     import __spark_entry__ as e
 
