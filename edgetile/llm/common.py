@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import atexit
 import math
-import shutil
-import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..iterate import drop, shared_dir
 from ..shipping import ship
 
 P = "_et_"  # prefix of every internal column: user columns never clash with it
@@ -26,16 +24,6 @@ def map_arrow(df: DataFrame, function, schema) -> DataFrame:
     return df.mapInArrow(function, schema)
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The shared folder for cut points: spark.checkpoint.dir of the session, a temporary one only where it is unset."""
-    known = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not known:
-        known = tempfile.mkdtemp(prefix="edgetile-")
-        atexit.register(shutil.rmtree, known, ignore_errors=True)
-        spark.sparkContext.setCheckpointDir(known)
-    return known
-
-
 def written(df: DataFrame, columns: list[str] | None = None) -> DataFrame:
     """Cut the lineage: write df as Parquet under the shared folder and read it back with its own schema."""
     spark = df.sparkSession
@@ -44,6 +32,13 @@ def written(df: DataFrame, columns: list[str] | None = None) -> DataFrame:
     return spark.read.schema(df.schema if columns is None else df.select(*columns).schema).parquet(path)
 
 
+def discard(table: DataFrame) -> None:
+    """Delete a table that written() made, once nothing reads it any more."""
+    for path in {f.rsplit("/", 1)[0] for f in table.inputFiles()}:
+        if "/t-" in path:
+            drop(table.sparkSession, path)
+
+
 def text_hash(column: str | Column = "text") -> Column:
     """64-bit hash of a text; with doc_id it identifies a row (rows equal in both are the same row to an operator)."""
     c = F.col(column) if isinstance(column, str) else column

@@ -4,9 +4,10 @@ Texts with equal n-gram sets form one class first (exactly, by a 128-bit hash of
 sampled shared tokens. A node of the recursion samples each coordinate with probability 1 / (threshold * coordinates), the same for all
 sets in it, and sends a set to one child per sampled coordinate, named by the coordinate and the set's value there. So two sets with the
 threshold's similarity go on together to one child on average. Nodes of up to `small` sets are compared pair by pair, larger ones are
-split again, down to `depth`; there they are compared pair by pair whatever their size. Compared pairs pass a size filter and a 128-bit
-sketch filter, and the rest is verified exactly on the whole n-gram sets. `repeats` of the recursion from other roots reach the target
-recall: each alone finds a pair at the threshold with the probability that a branching process of mean one lives to `depth`.
+split again, down to a depth that grows with the logarithm of the number of sets; there they are compared pair by pair whatever their size. The
+pairs of a node are compared in squares of SIDE x SIDE sets, each a group of the join, so that no task gets a whole large node. Compared pairs pass a
+size filter and a 128-bit sketch filter, and the rest is verified exactly on the whole n-gram sets. `repeats` of the recursion from other
+roots reach the target recall: each alone finds a pair at the threshold with the probability that a branching process of mean one lives to that depth.
 
 Defined results: words are runs of letters and digits in lower case (ASCII and Latin-1); a text with fewer than n words has one n-gram of all
 its words; null, empty and wordless texts have none and match nothing. Rows with the same doc_id never pair with each other, and a
@@ -23,16 +24,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import texts as X
-from .common import P, map_arrow, partitions_for, text_hash, written
+from .common import P, discard, map_arrow, partitions_for, text_hash, written
 from .components import components
 
 N = 2
 THRESHOLD = 0.6
 COORDINATES = 128
-DEPTH = 3
 SMALL = 200
+SPLIT = 30.0  # of unrelated sets a level leaves one in so many in a node, or fewer
 RECALL = 0.97
-SKETCH_SIGMAS = 3.0
+SKETCH_SIGMAS = 4.0
+SIDE = 1_000  # sets on a side of a square of the join
 BLOCK = 2_000  # sets on a side of a square of one node's pairs
 BATCH = 6_000  # sets checked in one task's memory
 
@@ -47,6 +49,11 @@ def repeats_for(depth: int, recall: float) -> int:
     return math.ceil(math.log(1 - recall) / math.log(1 - q))
 
 
+def depth_for(sets: int, small: int) -> int:
+    """Levels after which nodes of unrelated sets are small."""
+    return max(3, math.ceil(math.log(max(sets, 1) / small, SPLIT)))
+
+
 def minhashes(grams: np.ndarray, row: np.ndarray, rows: int, coordinates: int) -> np.ndarray:
     """rows x coordinates of uint32; rows without n-grams are zero."""
     bounds = X.row_bounds(row, rows)
@@ -112,30 +119,44 @@ def step(sets: DataFrame, level: int, threshold: float, coordinates: int, roots:
     return map_arrow(sets.select(*columns), grow, "node long, c1 long, c2 long, n int, s1 long, s2 long")
 
 
-def near(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, coordinates: int = COORDINATES, depth: int = DEPTH, small: int = SMALL, recall: float = RECALL, distinct: bool = True) -> tuple[DataFrame, DataFrame]:
+def _met(shared: DataFrame, threshold: float, most: int) -> DataFrame:
+    """(a1, a2, b1, b2, at) of the pairs of sets in one node that pass the filters; at: size and hash of the node in one number. A set of block k of its
+    node's blocks goes to the squares (i, k) above and (k, j) beside the diagonal."""
+    blocks = F.ceil(F.col("size") / SIDE).cast("int")
+    mine = F.pmod(F.xxhash64("c1", "c2"), blocks).cast("int")
+    at = F.shiftleft(F.least("size", F.lit((1 << 20) - 1)), 43).bitwiseOR(F.col("node").bitwiseAND(F.lit((1 << 43) - 1))).alias("at")
+    placed = shared.select("node", at, blocks.alias("blocks"), mine.alias("k"), "c1", "c2", "n", "s1", "s2")
+    columns = lambda x, y: [F.col("c1").alias(f"{x}1"), F.col("c2").alias(f"{x}2"), F.col("n").alias(f"{x}n"), F.col("s1").alias(f"{y}1"), F.col("s2").alias(f"{y}2")]
+    left = placed.select("node", "at", F.col("k").alias("i"), F.explode(F.sequence("k", F.col("blocks") - 1)).alias("j"), *columns("a", "x"))
+    right = placed.select("node", F.explode(F.sequence(F.lit(0), "k")).alias("i"), F.col("k").alias("j"), *columns("b", "y"))
+    close = (F.least("an", "bn") >= F.lit(threshold) * F.greatest("an", "bn")) & (F.bit_count(F.expr("x1 ^ y1")) + F.bit_count(F.expr("x2 ^ y2")) <= most)
+    less = (F.col("a1") < F.col("b1")) | ((F.col("a1") == F.col("b1")) & (F.col("a2") < F.col("b2")))
+    met = left.join(right, ["node", "i", "j"]).where(close & ((F.col("i") < F.col("j")) | less))
+    first = [F.when(less, F.col(x)).otherwise(F.col(y)).alias(x) for x, y in (("a1", "b1"), ("a2", "b2"))]
+    second = [F.when(less, F.col(y)).otherwise(F.col(x)).alias(y) for x, y in (("a1", "b1"), ("a2", "b2"))]
+    return met.select(*first, *second, "at")
+
+
+def near(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, coordinates: int = COORDINATES, small: int = SMALL, recall: float = RECALL) -> tuple[DataFrame, DataFrame]:
     """(members, pairs): members (id, th, h1, h2) gives each row's class; pairs (a1, a2, b1, b2, jaccard) of classes, each once."""
-    from pyspark.sql import Window
-
     signed = written(signatures(docs, n, coordinates))
     classes = written(signed.groupBy("h1", "h2").agg(F.first("n").alias("n"), F.first("sig").alias("sig")))
-    roots = repeats_for(depth, recall)
-    rows = step(classes, 0, threshold, coordinates, roots)
+    depth = depth_for(classes.count(), small)
+    rows = step(classes, 0, threshold, coordinates, repeats_for(depth, recall))
     agree = (1 + threshold) / 2
     most = math.floor(128 * (1 - agree) + SKETCH_SIGMAS * math.sqrt(128 * agree * (1 - agree)))
     found = []
     for level in range(1, depth + 1):
-        shared = written(rows.withColumn("size", F.count("*").over(Window.partitionBy("node"))).where("size > 1"))
-        here = shared if level == depth else shared.where(F.col("size") <= small)
-        left = here.select("node", "size", F.col("c1").alias("a1"), F.col("c2").alias("a2"), F.col("n").alias("an"), F.col("s1").alias("x1"), F.col("s2").alias("x2"))
-        right = here.select("node", F.col("c1").alias("b1"), F.col("c2").alias("b2"), F.col("n").alias("bn"), F.col("s1").alias("y1"), F.col("s2").alias("y2"))
-        close = (F.least("an", "bn") >= F.lit(threshold) * F.greatest("an", "bn")) & (F.bit_count(F.expr("x1 ^ y1")) + F.bit_count(F.expr("x2 ^ y2")) <= most)
-        met = left.join(right, "node").where(((F.col("a1") < F.col("b1")) | ((F.col("a1") == F.col("b1")) & (F.col("a2") < F.col("b2")))) & close)
-        found.append(met.select("a1", "a2", "b1", "b2", F.struct("size", "node").alias("at")))
+        rows = written(rows)
+        size = rows.groupBy("node").agg(F.count("*").alias("size")).where("size > 1")
+        shared = written(rows.join(size, "node"))
+        discard(rows)
+        found.append(_met(shared if level == depth else shared.where(F.col("size") <= small), threshold, most))
         big = shared.where(F.col("size") > small)
         if level == depth or big.isEmpty():
             break
         again = big.select("node", F.col("c1").alias("h1"), F.col("c2").alias("h2")).join(classes, ["h1", "h2"])
-        rows = step(again, level, threshold, coordinates, roots)
+        rows = step(again, level, threshold, coordinates, 0)
     candidates = found[0]
     for more in found[1:]:
         candidates = candidates.union(more)
@@ -148,8 +169,8 @@ def _verified(docs: DataFrame, signed: DataFrame, candidates: DataFrame, n: int,
 
     A pair is checked where its largest common node is: sets of one group of copies then travel once or twice, not once a pair. Nodes
     are spread over batches by hash; a node of more than BLOCK sets is cut into squares of BLOCK x BLOCK first."""
-    squares = F.ceil(F.col("at.size") / BLOCK)
-    spot = F.xxhash64("at.node", F.pmod(F.xxhash64("a1", "a2"), squares), F.pmod(F.xxhash64("b1", "b2"), squares))
+    squares = F.ceil(F.shiftright("at", 43) / BLOCK)
+    spot = F.xxhash64("at", F.pmod(F.xxhash64("a1", "a2"), squares), F.pmod(F.xxhash64("b1", "b2"), squares))
     placed = written(candidates.select("a1", "a2", "b1", "b2", spot.alias("g")))
     ends = placed.select(F.explode(F.array(F.struct(F.col("a1").alias("h1"), F.col("a2").alias("h2")), F.struct(F.col("b1").alias("h1"), F.col("b2").alias("h2")))).alias("e"), "g")
     batches_ = partitions_for(ends.agg(F.approx_count_distinct(F.xxhash64("e", "g"))).first()[0], BATCH)
