@@ -16,16 +16,16 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import texts as X
 from .common import P, kth_largest, map_arrow, smallest, text_hash, written
 
-BUCKETS = 1 << 11
+BUCKETS = 1 << 11  # held-out labels: with 1 << 14 the good kept fall from 0.96 to 0.78 where few are labelled (1,000 documents), and differ by 0.003 at 10,000
 LABELLED_ROWS = 20_000  # bound of the labelled sample, the rows with the smallest hash of doc_id
-TEMPERATURE = 0.1
+TEMPERATURE = 1.0  # the plain method
 
 
 def features(data: np.ndarray, offsets: np.ndarray, buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -100,13 +100,18 @@ def best_cut(scores: np.ndarray, good: np.ndarray) -> float:
     return float(-np.inf if k == 0 else np.inf if k == len(s) else (s[k - 1] + s[k]) / 2)
 
 
+def gumbel(seed: int, *names: Column) -> Column:
+    """Standard Gumbel noise, a function of seed and columns alone: the same on every run and partitioning."""
+    unit = (F.pmod(F.xxhash64(F.lit(seed), *names), F.lit(1 << 52)) + F.lit(0.5)) / F.lit(float(1 << 52))
+    return -F.log(-F.log(unit))
+
+
 def resample(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS, rows: int = LABELLED_ROWS, k: int | None = None, seed: int = 1, temperature: float = TEMPERATURE, full_rows: bool = False) -> DataFrame:
     """The sampled documents: doc_id, log_weight and gumbel_key, or with full_rows the columns of docs.
 
     temperature scales the noise (1: in exact proportion to the weights, towards 0: the heaviest documents). k: how many to draw."""
     ratio = fit(docs, labels, buckets, rows)
-    unit = (F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id"), text_hash()), F.lit(1 << 52)) + F.lit(0.5)) / F.lit(float(1 << 52))
-    noise = (-F.log(-F.log(unit)) * F.lit(float(temperature))).alias(P + "noise")
+    noise = (gumbel(seed, F.col("doc_id"), text_hash()) * F.lit(float(temperature))).alias(P + "noise")
     sample = F.broadcast(labelled(labels, rows).withColumnRenamed(P + "id", P + "lid"))
     slim = weigh(docs.select(F.col("doc_id"), noise, F.col("text").alias(P + "text")), P + "text", ratio, "log_weight")
     slim = written(slim.select("doc_id", "log_weight", (F.col("log_weight") + F.col(P + "noise")).alias("gumbel_key")))
