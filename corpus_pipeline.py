@@ -1,4 +1,11 @@
-"""Corpus pipeline: five of the text operators one after another over `documents`, each stage written as Parquet and read again."""
+"""Corpus pipeline: five of the text operators one after another over `documents`, each stage written as Parquet and read again.
+
+Defined results: all stages but the last keep the columns of documents, whatever their names, and pass columns through that they don't state. Null and empty
+texts stay to the end of the fourth stage and have no words to pack; a null doc_id is an ordinary row to every stage. Equal rows get equal results in
+the first, second and fourth stage, and the third keeps one of them. Ties: resampling keeps all rows tied with its last key, line dedup keeps the first
+place by doc_id (null last), text hash and line, near dedup the smallest doc_id (null last), then text hash; packing goes by doc_id
+and text hash. Empty tables give an empty result; without labels the first stage keeps every row.
+"""
 
 from __future__ import annotations
 
@@ -6,8 +13,9 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+from edgetile.iterate import drop, shared_dir
 from edgetile.llm import importance, jaccard, lines, packing, pii
-from edgetile.llm.common import load, shared_dir
+from edgetile.llm.common import load
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -48,4 +56,7 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         path = f"{folder}/{k}-{name}"
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if k:
+            drop(spark, before)
+        before = path
     return docs
