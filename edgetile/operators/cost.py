@@ -62,27 +62,31 @@ def skew(tiles: DataFrame) -> DataFrame:
     return b.agg(F.max("m").alias("max_edges"), F.avg("m").alias("mean_edges"), (F.max("m") / F.avg("m")).alias("ratio"))
 
 
-def stored(g: Graph, raw: DataFrame | None = None) -> DataFrame:
-    """(blocks, edges, payload_bytes, weight_bytes, meta_bytes, bits) of a store; of a raw graph the bytes of its text edge list."""
+def stored(g: Graph) -> DataFrame:
+    """One row (blocks, edges, payload_bytes, weight_bytes, meta_bytes, file_bytes, bits). Payload and weights are what the codecs made; file_bytes
+    are the data files as they lie on disk; meta_bytes is the rest of them: block numbers, sizes, column statistics and footers. A raw graph
+    has its text edge list."""
+    from ..sources.store import disk_bytes
+
+    spark = g.store.spark if g.store is not None else g.table.sparkSession
+    names = "blocks bigint, edges bigint, payload_bytes bigint, weight_bytes bigint, meta_bytes bigint, file_bytes bigint, bits bigint"
     if g.store is None:
-        size = F.length(F.concat_ws("\t", "src", "dst")) + 1
-        return g.edges().agg(F.lit(0).cast("long").alias("blocks"), F.count("*").alias("edges"), F.sum(size).alias("payload_bytes"), F.lit(0).cast("long").alias("weight_bytes"), F.lit(0).cast("long").alias("meta_bytes"), (8 * F.sum(size)).alias("bits"))
-    b = g.store.blocks()
-    return b.agg(
-        F.count("*").alias("blocks"), F.sum("m").alias("edges"), F.sum(F.length("payload")).alias("payload_bytes"), F.coalesce(F.sum(F.length("weights")), F.lit(0)).alias("weight_bytes"),
-        (F.count("*") * META_BITS / 8).cast("long").alias("meta_bytes"), F.sum("bits").alias("bits"),
-    )
+        size, m = disk_bytes(spark, g.raw_path), g.edges().count()
+        return spark.createDataFrame([(0, m, size, 0, 0, size, 8 * size)], names)
+    length = lambda c: F.coalesce(F.sum(F.length(c)), F.lit(0))
+    blocks, m, bits, payload, weights = g.store.blocks().agg(F.count("*"), F.coalesce(F.sum("m"), F.lit(0)), F.coalesce(F.sum("bits"), F.lit(0)), length("payload"), length("weights")).first()
+    size = disk_bytes(spark, f"{g.store.path}/tiles")
+    return spark.createDataFrame([(blocks, m, payload, weights, size - payload - weights, size, bits)], names)
 
 
 def storage_report(graphs: dict[str, Graph]) -> DataFrame:
-    """(scheme, ..., total_bytes, raw_ratio) of several schemes of one graph; RAW is the first reference."""
+    """(scheme, ..., raw_ratio) of several schemes of one graph: RAW's bytes on disk over the scheme's."""
     rows = None
     for name, g in graphs.items():
         r = stored(g).withColumn("scheme", F.lit(name))
         rows = r if rows is None else rows.unionByName(r)
-    rows = rows.withColumn("total_bytes", F.col("payload_bytes") + F.col("meta_bytes"))
-    raw = rows.where("scheme = 'RAW'").select(F.col("total_bytes").alias("raw_bytes"))
-    return rows.crossJoin(F.broadcast(raw)).withColumn("raw_ratio", F.col("raw_bytes") / F.col("total_bytes")).drop("raw_bytes")  # one row
+    raw = rows.where("scheme = 'RAW'").select(F.col("file_bytes").alias("raw_bytes"))
+    return rows.crossJoin(F.broadcast(raw)).withColumn("raw_ratio", F.col("raw_bytes") / F.col("file_bytes")).drop("raw_bytes")  # one row
 
 
 def files_touched(placed: DataFrame, manifest: dict, kind: str, nodes: list[int] | None = None) -> int:

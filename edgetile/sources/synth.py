@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 SEED = ((0, 0), (0, 1), (1, 0), (1, 1), (1, 2), (2, 1), (2, 2))  # the ones of a 3 x 3 seed
+SLICES = 1024
 
 
 def md5_int(*parts: Column | str, digits: int = 8) -> Column:
@@ -39,7 +40,16 @@ def uniform(spark: SparkSession, n: int, m: int, over: float = 1.3) -> DataFrame
     draws = int(-n * n * math.log1p(-need / (n * n)) * over) + 20
     d = spark.range(draws).select("id", F.pmod(md5_int("er", F.col("id") * 2), F.lit(n)).alias("src"), F.pmod(md5_int("er", F.col("id") * 2 + 1), F.lit(n)).alias("dst"))
     pairs = d.groupBy("src", "dst").agg(F.min("id").alias("id"))
-    return pairs.orderBy("id").limit(need).select("src", "dst", F.lit(1.0).alias("weight"))
+    # the need-th smallest draw, by counts of slices of the draws and then within one slice: no task sorts all pairs
+    part = F.floor(F.col("id") * SLICES / draws)
+    rest, at = need, None
+    for k, c in sorted((r[0], r[1]) for r in pairs.groupBy(part.alias("k")).count().collect()):  # at most SLICES rows
+        if c >= rest:
+            at = pairs.where(part == k).orderBy("id").limit(rest).agg(F.max("id")).first()[0]
+            break
+        rest -= c
+    kept = pairs if at is None else pairs.where(F.col("id") <= at)
+    return kept.select("src", "dst", F.lit(1.0).alias("weight"))
 
 
 def bernoulli(spark: SparkSession, n: int, share: float) -> DataFrame:

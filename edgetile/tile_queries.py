@@ -241,3 +241,67 @@ def stream_upkeep(spark, d):
     stream = e.select((F.col("user_id") * 8 + 5).alias("src"), bucket.alias("dst"), F.lit(2.0).alias("weight"))
     feed.maintain(stream, path, scratch(spark, "upkeep-state")).awaitTermination()
     return feed.compact(spark, path)
+
+
+# ---------------------------------------------------------------- exact rows of the small experiments
+def _est(tl: str, named: str, columns: str) -> str:
+    return f"SELECT {named} AS graph, {columns} FROM ({c._EST.format(g='x', tl=tl)})"
+
+
+def _tiles(e: str, width: int, n: int | str, name: str) -> str:
+    return c._named(c._tile_sql(e, width, str(n)), name)
+
+
+def _w2() -> str:
+    parts, bodies = [], []
+    for k, share in enumerate((0.01, 0.03, 0.1, 0.3, 0.5)):
+        parts.append(f"b{k} AS MATERIALIZED (SELECT i // 243 AS src, i % 243 AS dst FROM range(59049) x(i) WHERE CAST('0x' || substr(md5('bern,' || CAST(i AS VARCHAR)), 1, 8) AS BIGINT) < {int(share * 16**8)})")
+        parts.append(_tiles(f"b{k}", 27, 243, f"t{k}"))
+        bodies.append(f"SELECT CAST({share} AS DOUBLE) AS density, edges, round(gamma_bits / edges, 4) AS gamma_bits_per_edge, round(entropy_bits / edges, 4) AS entropy_bits_per_edge, round(raw_bits / edges, 4) AS raw_bits_per_edge FROM ({c._EST.format(g='x', tl=f't{k}')})")
+    return "WITH " + ", ".join(parts) + " " + " UNION ALL ".join(bodies)
+
+
+def _w3() -> str:
+    parts = [
+        c.CTE["kron"], f"er AS MATERIALIZED ({c._er_sql()})", "pm AS MATERIALIZED (SELECT ext, row_number() OVER (ORDER BY md5('1,' || CAST(ext AS VARCHAR)), ext) - 1 AS nid FROM (SELECT src AS ext FROM kron UNION SELECT dst FROM kron))",
+        "kp AS MATERIALIZED (SELECT a.nid AS src, b.nid AS dst FROM kron JOIN pm a ON a.ext = src JOIN pm b ON b.ext = dst)", _tiles("kron", 27, 243, "t1"), _tiles("kp", 27, 243, "t2"), _tiles("er", 27, 243, "t3"),
+    ]
+    columns = "blocks, edges, gamma_bits, round(entropy_bits, 3) AS entropy_bits, raw_bits"
+    return "WITH " + ", ".join(parts) + " " + " UNION ALL ".join(_est(t, f"'{g}'", columns) for t, g in (("t1", "kron"), ("t2", "kron_permuted"), ("t3", "uniform")))
+
+
+def _w12() -> str:
+    pairs = [(a, b) for s in (0, 4) for a in range(s, s + 4) for b in range(s, s + 4) if a != b] + [(3, 4)]
+    parts, bodies = [], []
+    for k, (name, place) in enumerate((("grouped", lambda v: v), ("interleaved", lambda v: v // 2 + v % 2 * 4))):
+        parts.append(f"e{k} AS MATERIALIZED (SELECT * FROM (VALUES {', '.join(str((place(a), place(b))) for a, b in pairs)}) v(src, dst))")
+        parts.append(_tiles(f"e{k}", 4, 8, f"t{k}"))
+        bodies.append(f"""SELECT '{name}' AS "order", blocks, edges, gamma_bits, round(entropy_bits, 3) AS entropy_bits, raw_bits FROM ({c._EST.format(g='x', tl=f't{k}')})""")
+    return "WITH " + ", ".join(parts) + " " + " UNION ALL ".join(bodies)
+
+
+c.SQL |= {
+    "w2_density": _w2(),
+    "w3_structure": _w3(),
+    "w10_worked_matrix": "SELECT * FROM (VALUES (4, 16, 12.68e0, 8.92e0, 10, 12)) v(m, raw_bits, raw_bits_real, entropy_bits, gamma_bits, gamma_bits_paper)",
+    "w11_grids": "SELECT * FROM (VALUES ('in', ['G1', 'G4', 'G7']), ('out', ['G1', 'G2', 'G3']), ('both', ['G1', 'G2', 'G3', 'G4', 'G7']), ('global', ['G1', 'G2', 'G3', 'G4', 'G5', 'G6', 'G7', 'G8', 'G9'])) v(kind, grids)",
+    "w12_cliques": _w12(),
+}
+
+
+def _payload_sql() -> str:
+    parts = ["ws AS MATERIALIZED (SELECT ext, row_number() OVER (ORDER BY md5('1,' || ext), ext) - 1 AS nid FROM web_map)", "we AS MATERIALIZED (SELECT a.nid AS src, b.nid AS dst FROM web_text e JOIN ws a ON a.ext = e.src JOIN ws b ON b.ext = e.dst)",
+             _tiles("we", L, c._WN, "t1"), _tiles("web", L, c._WN, "t2")]
+    rows = (("NNB", "t1", "raw_bits"), ("NCB", "t1", "gamma_bits"), ("CCB", "t2", "gamma_bits"))
+    return sql("web", more=", ".join(parts), body=" UNION ALL ".join(f"SELECT '{s}' AS scheme, blocks, edges, {bits} AS bits FROM ({c._EST.format(g='x', tl=t)})" for s, t, bits in rows))
+
+
+@query(_payload_sql())
+def w1_payload_bits(spark, d):
+    """Blocks, edges and payload bits of the stored web graph under the block schemes, as the stores' manifests have them."""
+    e = cut(graphs.web_links_text(spark, d).withColumn("weight", F.lit(1.0)))
+    rows = []
+    for s in ("NNB", "NCB", "CCB"):
+        m = store.build(e, s, width=L, ordering="lexicographic")[0].store.manifest
+        rows.append((s, m["blocks"], m["m"], m["bits"]))
+    return spark.createDataFrame(rows, "scheme string, blocks bigint, edges bigint, bits bigint")

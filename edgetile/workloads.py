@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from .iterate import cut, scratch
 from .model import Graph
-from .operators import blocks, cost, order
+from .operators import blocks, cost, order, semiring
 from .operators import global_queries as gq
 from .operators import targeted as t
 from .plans import select
@@ -37,14 +37,18 @@ def seconds(make: Callable[[], DataFrame]) -> float:
     return time.time() - start
 
 
+POWER = 5  # of the Kronecker graph beside the tables' graphs
+
+
 def inputs(spark: SparkSession, d: str) -> dict[str, tuple[DataFrame, DataFrame | None, str, int]]:
     """name -> (edges, edges of the clustered schemes if others, ordering, block width)."""
     return {
-        "web_links": (cut(graphs.web_links_text(spark, d).withColumn("weight", F.lit(1.0))), None, "lexicographic", 64),
-        "user_flow": (cut(graphs.user_flow(spark, d).withColumn("weight", F.lit(1.0))), None, "shingle", 64),
-        "part_supp": (cut(graphs.part_supp(spark, d)), None, "shingle", 256),
-        "doc_share": (cut(graphs.doc_share(spark, d)), None, "shingle", 64),
-        "random": (cut(synth.uniform(spark, 243, 7**5)), cut(synth.kron(spark, 5)), "identity", 27),
+        "web_links": (cut(graphs.web_links_text(spark, d).withColumn("weight", F.lit(1.0))), None, "lexicographic", 256),
+        "user_flow": (cut(graphs.user_flow(spark, d)), None, "shingle", 64),
+        "supply": (cut(graphs.supply(spark, d)), None, "shingle", 1024),
+        "part_supp": (cut(graphs.part_supp(spark, d)), None, "shingle", 1024),
+        "doc_share": (cut(graphs.doc_share(spark, d)), None, "shingle", 256),
+        "random": (cut(synth.uniform(spark, 3**POWER, 7**POWER)), cut(synth.kron(spark, POWER)), "identity", 81),
     }
 
 
@@ -57,13 +61,22 @@ def union(rows: list[DataFrame]) -> DataFrame:
 
 @query
 def w1_storage(spark: SparkSession, d: str) -> DataFrame:
-    """Bytes of five graphs under the four schemes, gamma code."""
+    """Bytes on disk of six graphs under the four schemes, gamma code. Weights are stored where a graph has them, in RAW too."""
     rows = []
     for name, (e, clustered, ordering, width) in inputs(spark, d).items():
-        built = {s: store.build(e, s, width=width, ordering=ordering, clustered=clustered)[0] for s in SCHEMES}
+        built = {s: store.build(e, s, width=width, ordering=ordering, clustered=clustered, files=4)[0] for s in SCHEMES}
         rows.append(cut(cost.storage_report(built)).withColumn("graph", F.lit(name)))
     r = union(rows)
-    return r.select("graph", "scheme", "blocks", "edges", "payload_bytes", "meta_bytes", "total_bytes", F.round("raw_ratio", 4).alias("raw_ratio"), F.round(8 * F.col("payload_bytes") / F.col("edges"), 4).alias("bits_per_edge"))
+    return r.select("graph", "scheme", "blocks", "edges", "payload_bytes", "weight_bytes", "meta_bytes", "file_bytes", F.round("raw_ratio", 4).alias("raw_ratio"), F.round(8 * F.col("payload_bytes") / F.col("edges"), 4).alias("payload_bits_per_edge"), F.round(8 * F.col("file_bytes") / F.col("edges"), 4).alias("bits_per_edge"))
+
+
+@query
+def w1_large(spark: SparkSession, d: str) -> DataFrame:
+    """The pair of generated graphs two powers larger (7^7 edges), where footers weigh little: bytes on disk under the four schemes."""
+    e, clustered = cut(synth.uniform(spark, 3**7, 7**7)), cut(synth.kron(spark, 7))
+    built = {s: store.build(e, s, width=729, ordering="identity", clustered=clustered, files=4)[0] for s in SCHEMES}
+    r = cost.storage_report(built)
+    return r.select("scheme", "blocks", "edges", "payload_bytes", "meta_bytes", "file_bytes", F.round("raw_ratio", 4).alias("raw_ratio"), F.round(8 * F.col("file_bytes") / F.col("edges"), 4).alias("bits_per_edge"))
 
 
 @query
@@ -72,7 +85,7 @@ def w1_codecs(spark: SparkSession, d: str) -> DataFrame:
     rows = []
     for name, (e, clustered, ordering, width) in inputs(spark, d).items():
         for codec in ("raw", "zip", "gamma", "auto"):
-            g, _ = store.build(e, "CCB", width=width, ordering=ordering, clustered=clustered, codec=codec)
+            g, _ = store.build(e, "CCB", width=width, ordering=ordering, clustered=clustered, codec=codec, files=4)
             rows.append(cost.stored(g).select(F.lit(name).alias("graph"), F.lit(codec).alias("codec"), "blocks", "edges", "payload_bytes", "bits"))
     return union(rows)
 
@@ -100,59 +113,108 @@ def w3_structure(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def w4_indexing(spark: SparkSession, d: str) -> DataFrame:
-    """Seconds of indexing by edges for both generators and three codecs, with the linear fit of each."""
+    """Seconds of indexing by edges for both generators and prefixes of the supply graph, under the schemes of the paper's figure and zip, with the linear fit of each."""
     points = []
-    for k in (4, 5, 6):
+    whole = cut(graphs.supply(spark, d))
+    loads = []
+    for k in (4, 5, 6, 7):
         n, m = 3**k, 7**k
-        width = 3 ** max(2, k - 2)
-        for name, e in (("kron", cut(synth.kron(spark, k))), ("uniform", cut(synth.bernoulli(spark, n, m / n**2)))):
-            for codec in ("raw", "gamma", "zip"):
-                start = time.time()
-                store.write(e, scratch(spark, "index"), n, width, codec)
-                points.append((name, codec, e.count(), time.time() - start))
+        loads += [("kron", cut(synth.kron(spark, k)), n, 3 ** max(2, k - 2)), ("uniform", cut(synth.bernoulli(spark, n, m / n**2)), n, 3 ** max(2, k - 2))]
+    for share in (0.25, 0.5, 1.0):
+        part = whole if share == 1.0 else whole.where(synth.md5_int("prefix", F.col("src"), F.col("dst")) < int(share * 16**8))
+        numbered = cut(order.relabel(part, cut(order.identity(part))))
+        loads.append(("supply", numbered, (numbered.agg(F.max(F.greatest("src", "dst"))).first()[0] or 0) + 1, 1024))
+    for name, e, n, width in loads:
+        m = e.count()
+        for codec in ("raw", "gamma", "zip"):
+            start = time.time()
+            store.write(e, scratch(spark, "index"), n, width, codec, files=9)
+            points.append((name, codec, m, time.time() - start))
     df = spark.createDataFrame(points, "graph string, codec string, edges bigint, seconds double")
     fit = df.groupBy("graph", "codec").agg(F.regr_slope("seconds", "edges").alias("slope"), F.regr_r2("seconds", "edges").alias("r2"))
-    return df.join(fit, ["graph", "codec"])
+    raw = df.where("codec = 'raw'").select("graph", "edges", F.col("seconds").alias("raw_seconds"))
+    return df.join(fit, ["graph", "codec"]).join(raw, ["graph", "edges"]).withColumn("over_raw_codec", F.col("raw_seconds") / F.col("seconds")).drop("raw_seconds")
 
 
 @query
 def w5_pagerank(spark: SparkSession, d: str) -> DataFrame:
-    """Seconds of PageRank (3 rounds) on raw and stored graphs, and the bytes a scan reads."""
+    """Seconds of PageRank (3 rounds) on raw text and on tiles, built before, for all inputs; and the bytes of blocks that a round decodes."""
     points = []
     for name, (e, clustered, ordering, width) in inputs(spark, d).items():
-        if name in ("part_supp", "doc_share"):
-            continue
         for s in SCHEMES:
-            g, _ = store.build(e, s, width=width, ordering=ordering, clustered=clustered)
-            size = cost.stored(g).first()["payload_bytes"]
-            points.append((name, s, size, seconds(lambda g=g: gq.pagerank(g, max_iter=3))))
-    return spark.createDataFrame(points, "graph string, scheme string, bytes bigint, seconds double")
+            g, _ = store.build(e, s, width=width, ordering=ordering, clustered=clustered, files=4)
+            size = cost.stored(g).first()
+            points.append((name, s, size["payload_bytes"], size["file_bytes"], seconds(lambda g=g: gq.pagerank(g, max_iter=3))))
+    df = spark.createDataFrame(points, "graph string, scheme string, round_bytes bigint, file_bytes bigint, seconds double")
+    raw = df.where("scheme = 'RAW'").select("graph", F.col("seconds").alias("raw_seconds"))
+    return df.join(raw, "graph").withColumn("speed_up", F.col("raw_seconds") / F.col("seconds")).drop("raw_seconds")
+
+
+@query
+def w6_task_scaling(spark: SparkSession, d: str) -> DataFrame:
+    """Machine scaling: seconds of one PageRank round over a Kronecker graph (7^7 edges) whose store is read in 1, 2, 4 or 8 tasks at once, over
+    the seconds in 1. The session's cores stay as they are; bench.py --scaling starts a session for each number."""
+    k = 7
+    s = store.write(cut(synth.kron(spark, k)), scratch(spark, "scale"), 3**k, 81, files=64)
+    points = []
+    blocks_ = s.blocks()
+    size = store.disk_bytes(spark, f"{s.path}/tiles")
+    ones = spark.range(3**k).select(F.col("id").alias("nid"), F.lit(1.0).alias("val"))
+    path = semiring.write_vector(ones)[1]
+    for tasks in (1, 2, 4, 8):
+
+        class Limited(store.Store):
+            def blocks(self, *a, tasks=tasks, **kw):
+                return blocks_.coalesce(tasks)
+
+        g = Graph(None, 3**k, None, Limited(spark, s.path, s.manifest))
+        took = min(seconds(lambda g=g: semiring.tile_mxv(g, path, semiring.PLUS_TIMES, True)) for _ in range(2))
+        points.append((tasks, 7**k, size, took))
+    df = spark.createDataFrame(points, "tasks int, edges bigint, bytes bigint, seconds double")
+    one = df.where("tasks = 1").select(F.col("seconds").alias("one"))
+    return df.crossJoin(F.broadcast(one)).withColumn("speed_up", F.col("one") / F.col("seconds")).drop("one")  # one row
 
 
 @query
 def w7_edge_scaling(spark: SparkSession, d: str) -> DataFrame:
     """Seconds of one PageRank round over growing Kronecker graphs on this session's cores. bench.py --scaling repeats it on 1, 2 and 4."""
     points = []
-    for k in (4, 5, 6):
+    for k in (4, 5, 6, 7):
         e = cut(synth.kron(spark, k))
-        s = store.write(e, scratch(spark, "scale"), 3**k, 3 ** max(2, k - 2))
+        s = store.write(e, scratch(spark, "scale"), 3**k, 3 ** max(2, k - 2), files=9)
         points.append((k, 7**k, seconds(lambda s=s, k=k: gq.pagerank(Graph(None, 3**k, None, s), max_iter=1))))
     return spark.createDataFrame(points, "power int, edges bigint, seconds double")
 
 
-def _targeted(spark: SparkSession, e: DataFrame, ordering: str, width: int, nodes: int = 3) -> DataFrame:
+class Counted(Graph):
+    """A graph that notes which files its queries select, over all their steps."""
+
+    def edges(self, kind: str = "global", nodes: list[int] | None = None, places: dict | None = None) -> DataFrame:
+        df = super().edges(kind, nodes, places)
+        whole = kind == "global" or nodes is None and places is None or not self.selection
+        rows = None if self.store is None else self.store.blocks() if whole else self.store.blocks(kind, nodes, places)
+        self.trace += [r[0] for r in (df if rows is None else rows).select(F.input_file_name().alias("f")).distinct().collect()]
+        return df
+
+
+TARGETED = (("1-step", lambda g, v: t.neighbors(g, v, "both")), ("2-step", lambda g, v: t.k_neighbors(g, v, 2, "both")), ("egonet", lambda g, v: t.egonet(g, v)), ("induced", lambda g, v: t.induced_subgraph(g, [v, v + 1, v + 2])))
+
+
+def _targeted(spark: SparkSession, e: DataFrame, ordering: str, width: int, nodes: int = 10) -> DataFrame:
+    """Mean files (of all steps, each once) and seconds of targeted queries over `nodes` nodes drawn by hash. Stores are built before."""
     points = []
     for s in [*SCHEMES, "CCB+GS"]:
-        g, m = store.build(e, s, width=width, ordering=ordering)
+        g, m = store.build(e, s, width=width, ordering=ordering, files=9)
         m = cut(m)
         ids = [r[0] for r in m.orderBy(F.md5(F.col("ext").cast("string"))).limit(nodes).select("nid").collect()]
-        for name, kind, run in (("1-step", "both", lambda g, v: t.neighbors(g, v, "both")), ("2-step", "both", lambda g, v: t.k_neighbors(g, v, 2, "both")), ("egonet", "both", lambda g, v: t.egonet(g, v))):
+        for name, run in TARGETED:
+            files = 0
+            for v in ids:
+                watched = Counted(g.table, g.n, g.node_table, g.store, g.selection, [])
+                run(watched, v).count()
+                files += len(set(watched.trace))
             took = sum(seconds(lambda v=v, run=run, g=g: run(g, v)) for v in ids) / len(ids)
-            if g.store is None:
-                files = 1
-            else:
-                files = sum(g.store.files(kind if g.selection else "global", [v]).count() for v in ids) / len(ids)
-            points.append((s, name, float(files), took))
+            points.append((s, name, files / len(ids), took))
     df = spark.createDataFrame(points, "scheme string, query string, files double, seconds double")
     raw = df.where("scheme = 'RAW'").select("query", F.col("seconds").alias("raw_seconds"))
     return df.join(raw, "query").withColumn("speed_up", F.col("raw_seconds") / F.col("seconds")).drop("raw_seconds")
@@ -164,6 +226,12 @@ def w8_targeted_flow(spark: SparkSession, d: str) -> DataFrame:
     return _targeted(spark, cut(graphs.user_flow(spark, d)), "shingle", 16)
 
 
+@query
+def w8_targeted_supply(spark: SparkSession, d: str) -> DataFrame:
+    """The same on the supply graph."""
+    return _targeted(spark, cut(graphs.supply(spark, d)), "shingle", 512)
+
+
 @query
 def w9_targeted_web(spark: SparkSession, d: str) -> DataFrame:
     """The same on the web graph."""
@@ -203,7 +271,7 @@ def codec_seconds(spark: SparkSession, d: str) -> DataFrame:
     points = []
     for codec in ("raw", "zip", "gamma"):
         start = time.time()
-        s = store.write(e, scratch(spark, "cpu"), 729, 81, codec)
+        s = store.write(e, scratch(spark, "cpu"), 729, 81, codec, files=9)
         wrote = time.time() - start
         points.append((codec, wrote, timed(s.edges())))
     return spark.createDataFrame(points, "codec string, encode_seconds double, decode_seconds double")
