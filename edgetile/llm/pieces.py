@@ -36,6 +36,7 @@ from .common import map_arrow, partitions_for, shared_dir, written
 SPACE = "▁"
 UNIGRAM, BPE = 1, 2
 BITMAP_CHARS = 60
+SLICE_ROWS = 1_000  # rows decoded at once
 SLICE = 4 << 20  # bytes of text handled at once; one longer document is a slice of its own
 HELD = 32 << 20  # bytes of distinct units that a task gathers before it emits them
 BLOCK_BYTES = 16 << 20  # one block number for so much text: numbers are drawn by hash, so there are more than blocks
@@ -87,6 +88,13 @@ class Model:
         names = ["piece", "score", "rank", "id"]
         return spark.createDataFrame(pa.table(dict(zip(names, map(list, zip(*rows))))))
 
+    def as_unigram(self) -> Model:
+        """The same pieces as a unigram model. Scores of a BPE model are minus its ranks: each piece then costs its rank's logarithm."""
+        import math
+
+        pieces = [(p, s if self.kind == UNIGRAM else -math.log(2 - s), i) for p, s, i in self.pieces]
+        return Model(pieces, self.byte_ids, self.unknown, UNIGRAM, self.prefix)
+
     def scores(self) -> dict[str, tuple[float, int]]:
         return {p.replace(SPACE, " "): (s, i) for p, s, i in self.pieces}
 
@@ -458,18 +466,35 @@ def runs_of(values: np.ndarray) -> Iterator[tuple[int, int, int]]:
 
 
 def decode(coded: DataFrame, model: Model, ids: str = "ids") -> DataFrame:
-    """The other columns of coded and text: pieces are put together, byte pieces are read as UTF-8 and the model's leading space goes."""
-    words = {i: p.replace(SPACE, " ").encode() for p, _, i in model.pieces} | ({i: bytes([b]) for b, i in enumerate(model.byte_ids)} if model.byte_ids else {})
-    where, prefix = coded.columns.index(ids), model.prefix
+    """The other columns of coded and text: pieces are put together, byte pieces are read as UTF-8 (bytes that are none become U+FFFD) and the model's
+    leading space goes. Ids that are no pieces stand for nothing; a null list gives null."""
     from pyspark.sql import types as T
 
+    bytes_of, where, prefix = model.bytes_of(), coded.columns.index(ids), model.prefix
     names = [c for c in coded.columns if c != ids]
     schema = T.StructType([*(f for f in coded.schema.fields if f.name != ids), T.StructField("text", T.StringType())])
 
+    def texts_of(lists: pa.ListArray) -> pa.Array:
+        flat = lists.flatten()
+        known = pc.and_(pc.greater_equal(flat, 0), pc.less(flat, len(bytes_of)))
+        parts = bytes_of.take(pc.if_else(pc.fill_null(known, False), flat, pa.scalar(None, flat.type)))
+        at = np.concatenate([[0], np.cumsum(np.asarray(pc.fill_null(pc.binary_length(parts), 0)).astype(np.int64))])
+        size = np.asarray(pc.fill_null(pc.list_value_length(lists), 0)).astype(np.int64)
+        ends = at[np.concatenate([[0], np.cumsum(size)])].astype(np.int32)
+        data = pc.fill_null(parts, b"")
+        raw = data.buffers()[2] or pa.py_buffer(b"")
+        got = pa.Array.from_buffers(pa.binary(), len(lists), [None, pa.py_buffer(ends), raw])
+        try:
+            got = got.cast(pa.string())
+        except pa.ArrowInvalid:
+            got = pa.array([x.decode("utf-8", "replace") for x in got.to_pylist()], pa.string())
+        if prefix:
+            got = pc.if_else(pc.starts_with(got, " "), pc.utf8_slice_codeunits(got, 1), got)
+        return pc.if_else(lists.is_null(), pa.scalar(None, pa.string()), got) if lists.null_count else got
+
     def run(batches):
         for b in batches:
-            texts = [None if x is None else b"".join(words.get(i, b"") for i in x).decode("utf-8", "replace") for x in b.column(where).to_pylist()]
-            texts = [t[1:] if t and prefix and t[0] == " " else t for t in texts]
-            yield pa.RecordBatch.from_arrays([*(b.column(k) for k in range(b.num_columns) if k != where), pa.array(texts, pa.string())], [*names, "text"])
+            texts = [texts_of(b.column(where).slice(a, SLICE_ROWS)) for a in range(0, b.num_rows, SLICE_ROWS)]
+            yield pa.RecordBatch.from_arrays([*(b.column(k) for k in range(b.num_columns) if k != where), pa.concat_arrays(texts) if texts else pa.array([], pa.string())], [*names, "text"])
 
     return map_arrow(coded, run, schema)

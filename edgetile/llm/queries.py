@@ -20,13 +20,29 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.dedup(load(spark, sf_dir, "documents"))
 
 
-def op4_sentencepiece(spark: SparkSession, sf_dir: str, model_file: str | None = None) -> DataFrame:
-    """Ids of every document, and whether they decode to its text; model_file: a SentencePiece model, by default the public one installed beside Python."""
+def _model(model_file: str | None) -> pieces.Model:
+    """A SentencePiece model, by default the public one installed beside Python."""
     if model_file is None:
         from edgetile import _tokenizer_assets
 
         model_file = _tokenizer_assets.path("piece_bpe_32k.model")
-    return pieces.encode(load(spark, sf_dir, "documents"), pieces.Model.load(model_file), scanned=True, round_trip=True)
+    return pieces.Model.load(model_file)
+
+
+def op4_sentencepiece(spark: SparkSession, sf_dir: str, model_file: str | None = None) -> DataFrame:
+    """Ids of every document, and whether they decode to its text."""
+    return pieces.encode(load(spark, sf_dir, "documents"), _model(model_file), scanned=True, round_trip=True)
+
+
+def sentencepiece_decode(spark: SparkSession, sf_dir: str, model_file: str | None = None) -> DataFrame:
+    """Every document encoded and decoded again."""
+    m = _model(model_file)
+    return pieces.decode(pieces.encode(load(spark, sf_dir, "documents"), m, scanned=True), m)
+
+
+def sentencepiece_viterbi(spark: SparkSession, sf_dir: str, model_file: str | None = None) -> DataFrame:
+    """Every document by the Viterbi fold: the public model's pieces with their scores read as log probabilities of a unigram model."""
+    return pieces.encode(load(spark, sf_dir, "documents"), _model(model_file).as_unigram(), scanned=True, round_trip=True)
 
 
 def op5_pii_redaction(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -54,7 +70,7 @@ def op10_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
+    return {k: f for k, f in globals().items() if k.startswith(("op", "sentencepiece_")) and callable(f) and k != "oracle_sql"}
 
 
 _LINES = f"""
@@ -99,4 +115,4 @@ FROM (SELECT pg.*, cc.component, CASE WHEN yes THEN 'allow' WHEN no THEN 'block'
 
 def oracle_sql() -> dict[str, str]:
     """SQL of the operators whose rows SQL can give; the others are held against brute force in tests."""
-    return {"op3_line_dedup": _LINES, "op7_embedding_near_dedup": _VECTORS, "op10_url_filters": _url_sql()}
+    return {"sentencepiece_decode": "SELECT doc_id, replace(text, chr(9601), ' ') AS text FROM documents", "op3_line_dedup": _LINES, "op7_embedding_near_dedup": _VECTORS, "op10_url_filters": _url_sql()}

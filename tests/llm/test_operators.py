@@ -238,6 +238,28 @@ def test_pieces_equal_the_library(spark, model):
     assert back == {i: t if t is None else t.replace("▁", " ") for i, t in enumerate(texts)}
 
 
+def test_decode_of_any_ids(spark, model):
+    m = pieces.Model.load(model)
+    b = m.byte_ids
+    rows = [(1, [b[0xFF], b[0x41]]), (2, []), (3, None), (4, [-5, 10**6, b[0x42]]), (5, [b[0xC3], b[0xA9]])]
+    df = spark.createDataFrame(rows, "k long, ids array<int>").withColumn("text2", F.lit("t"))
+    got = pieces.decode(df, m)
+    assert got.columns == ["k", "text2", "text"]
+    assert {r.k: r.text for r in got.collect()} == {1: "\ufffdA", 2: "", 3: None, 4: "B", 5: "é"}
+
+
+def test_viterbi_over_documents(spark, model):
+    m = pieces.Model.load(model).as_unigram()
+    texts = [t for t in TEXTS if t is not None] + [prose(i, 30) for i in range(3)]
+    scores = m.scores()
+    for r in pieces.encode(docs(spark, texts), m, round_trip=True).collect():
+        assert r.round_trip
+        text = texts[r.doc_id].replace("▁", " ")
+        want = pieces.spelled(" " + text, scores, m) if text else []
+        cost = lambda ids: sum({i: s for s, i in scores.values()}.get(i, -1e6) for i in ids)
+        assert abs(cost(r.ids) - cost(want)) < 1e-6, text[:40]
+
+
 def test_viterbi_fold_is_the_best_path(spark):
     r = random.Random(5)
     table = {"".join(r.choice("abc") for _ in range(n)): r.uniform(-9, -1) for n in (1, 1, 1, 2, 2, 2, 3, 3, 4, 5) for _ in range(4)}
