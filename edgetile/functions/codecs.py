@@ -272,14 +272,20 @@ def encode(tiles: DataFrame, codec: str, level: int = 6, most: int = MOST_EDGES,
     return runs.mapInArrow(cut, BLOCK)
 
 
-def decode(blocks: DataFrame, width: int, width_dst: int | None = None) -> DataFrame:
-    """Block rows to edges (src, dst, weight)."""
+def decode(blocks: DataFrame, width: int, width_dst: int | None = None, only: tuple[str, list[int]] | None = None) -> DataFrame:
+    """Block rows to edges (src, dst, weight). only: (kind of query, its nodes): edges without the ends that it needs never leave the decoder."""
     ship(blocks.sparkSession)
     wd = width_dst or width
+    nodes = np.array(sorted(only[1]), np.int64) if only else None
+    tests = {"out": lambda s, d: np.isin(s, nodes), "in": lambda s, d: np.isin(d, nodes), "both": lambda s, d: np.isin(s, nodes) | np.isin(d, nodes), "induced": lambda s, d: np.isin(s, nodes) & np.isin(d, nodes)}
+    near = tests.get("both" if only and only[0] == "literal" else only[0]) if only else None
 
     def run(batches: Iterator[pa.RecordBatch]):
         for b in batches:
             for found in edges_of(b, width, wd):
+                if only:
+                    keep = near(found[0], found[1])
+                    found = tuple(x[keep] for x in found)
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in found], ["src", "dst", "weight"])
 
     return blocks.select("p", "q", "l_p", "l_q", "m", "codec", "payload", "weights").mapInArrow(run, "src bigint, dst bigint, weight double")

@@ -13,12 +13,12 @@ def spans(manifest: dict, nodes: list[int]) -> tuple[list[int], list[int], list[
     return p, q, sorted({x // manifest["rows_per_grid"] for x in p}), sorted({x // manifest["cols_per_grid"] for x in q})
 
 
-def grids(manifest: dict, kind: str, nodes: list[int] | None = None) -> list[tuple[int, int]]:
+def grids(manifest: dict, kind: str, nodes: list[int] | None = None, at: dict | None = None) -> list[tuple[int, int]]:
     """Grid coordinates, empty grids included. kind: global, in, out, both, induced (rows x columns of all nodes), literal (as both)."""
     rows, cols = range(manifest["grid_rows"]), range(manifest["grid_cols"])
-    if kind == "global" or nodes is None:
+    if kind == "global" or nodes is None and at is None:
         return [(r, c) for r in rows for c in cols]
-    _, _, gr, gc = spans(manifest, nodes)
+    _, _, gr, gc = spans(manifest, nodes) if at is None else (None, None, at["gr"], at["gc"])
     keep = {
         "in": lambda r, c: c in gc,
         "out": lambda r, c: r in gr,

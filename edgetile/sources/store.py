@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import re
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -31,7 +32,14 @@ class Store:
         return df
 
     def edges(self, kind: str = "global", nodes: list[int] | None = None, places: dict | None = None) -> DataFrame:
-        return codecs.decode(self.blocks(kind, nodes, places), self.manifest["width"], self.manifest["width_dst"])
+        """Edges of the selected blocks; with listed nodes only those that the query can use, filtered where they are decoded."""
+        only = (kind, nodes) if kind != "global" and nodes is not None else None
+        return codecs.decode(self.blocks(kind, nodes, places), self.manifest["width"], self.manifest["width_dst"], only)
+
+    def listing(self) -> list[tuple[str, tuple[int, int]]]:
+        """(file, (gr, gc)) of the tile files."""
+        at = re.compile(r"gr=(\d+)/gc=(\d+)/")
+        return [(f, (int(m[1]), int(m[2]))) for f in self.spark.read.schema(codecs.BLOCK).parquet(f"{self.path}/tiles").inputFiles() if (m := at.search(f))]
 
     def files(self, kind: str = "global", nodes: list[int] | None = None) -> DataFrame:
         """(file, blocks, bytes) that a query reads."""

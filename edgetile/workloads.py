@@ -187,17 +187,19 @@ def w7_edge_scaling(spark: SparkSession, d: str) -> DataFrame:
 
 
 class Counted(Graph):
-    """A graph that notes which files its queries select, over all their steps."""
+    """A graph that notes which files the steps of its queries select, from a listing of the store and the manifest."""
 
     def edges(self, kind: str = "global", nodes: list[int] | None = None, places: dict | None = None) -> DataFrame:
-        df = super().edges(kind, nodes, places)
-        whole = kind == "global" or nodes is None and places is None or not self.selection
-        rows = None if self.store is None else self.store.blocks() if whole else self.store.blocks(kind, nodes, places)
-        self.trace += [r[0] for r in (df if rows is None else rows).select(F.input_file_name().alias("f")).distinct().collect()]
-        return df
+        if self.store is None:
+            self.trace += self.table.inputFiles()
+        else:
+            every = kind == "global" or nodes is None and places is None or not self.selection
+            grids = set(select.grids(self.store.manifest, "global" if every else kind, nodes, places))
+            self.trace += [f for f, at in self.store.listing() if at in grids]
+        return super().edges(kind, nodes, places)
 
 
-TARGETED = (("1-step", lambda g, v: t.neighbors(g, v, "both")), ("2-step", lambda g, v: t.k_neighbors(g, v, 2, "both")), ("egonet", lambda g, v: t.egonet(g, v)), ("induced", lambda g, v: t.induced_subgraph(g, [v, v + 1, v + 2])))
+TARGETED = (("1-step", lambda g, v: t.neighbors(g, v, "both")), ("2-step", lambda g, v: t.k_neighbors(g, v, 2, "both")), ("egonet", lambda g, v: t.egonet(g, v)))
 
 
 def _targeted(spark: SparkSession, e: DataFrame, ordering: str, width: int, nodes: int = 10) -> DataFrame:
@@ -208,13 +210,12 @@ def _targeted(spark: SparkSession, e: DataFrame, ordering: str, width: int, node
         m = cut(m)
         ids = [r[0] for r in m.orderBy(F.md5(F.col("ext").cast("string"))).limit(nodes).select("nid").collect()]
         for name, run in TARGETED:
-            files = 0
+            files = took = 0.0
             for v in ids:
                 watched = Counted(g.table, g.n, g.node_table, g.store, g.selection, [])
-                run(watched, v).count()
+                took += seconds(lambda v=v, run=run, g=watched: run(g, v))
                 files += len(set(watched.trace))
-            took = sum(seconds(lambda v=v, run=run, g=g: run(g, v)) for v in ids) / len(ids)
-            points.append((s, name, files / len(ids), took))
+            points.append((s, name, files / len(ids), took / len(ids)))
     df = spark.createDataFrame(points, "scheme string, query string, files double, seconds double")
     raw = df.where("scheme = 'RAW'").select("query", F.col("seconds").alias("raw_seconds"))
     return df.join(raw, "query").withColumn("speed_up", F.col("raw_seconds") / F.col("seconds")).drop("raw_seconds")
