@@ -37,8 +37,8 @@ SPACE = "▁"
 UNIGRAM, BPE = 1, 2
 BITMAP_CHARS = 60
 SLICE_ROWS = 1_000  # rows decoded at once
-SLICE = 4 << 20  # bytes of text handled at once; one longer document is a slice of its own
-HELD = 32 << 20  # bytes of distinct units that a task gathers before it emits them
+SLICE = 2 << 20  # bytes of text handled at once; one longer document is a slice of its own
+HELD = 16 << 20  # bytes of distinct units that a task gathers before it emits them
 BLOCK_BYTES = 16 << 20  # one block number for so much text: numbers are drawn by hash, so there are more than blocks
 SPAN = 32 << 20  # a larger file is several blocks, one a split of the scan at most
 LATE = 1 << 62  # marks a bitmap whose unit needs the merge-by-merge fold
@@ -363,7 +363,7 @@ def _dictionary(path: str, block: int, kind: type) -> tuple[pa.Array, pa.ListArr
     folder = f"{root}/p={block}"
     if system.get_file_info(folder).type == fs.FileType.NotFound:
         return pa.array([], pa.string()), pa.array([], pa.list_(pa.int32()))
-    t = pq.read_table(folder, columns=["u", "ids"], filesystem=system, partitioning=None)
+    t = pq.read_table(folder, columns=["u", "ids"], filesystem=system, partitioning=None, use_threads=False, pre_buffer=False)
     one = lambda c, kind: pa.concat_arrays([x.cast(kind) for x in c.chunks]) if c.num_chunks else pa.array([], kind)
     return one(t["u"], pa.string()), listed(one(t["ids"], pa.binary()), kind)
 

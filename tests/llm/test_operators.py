@@ -85,6 +85,24 @@ def test_packing_rows(spark):
         assert sum(x.doc_id >= 40 for x in inside) <= 1
 
 
+def test_packing_in_groups_and_ties(spark):
+    """Several groups, each packed as brute force packs it; equal lengths go by doc_id."""
+    r = random.Random(2)
+    texts = [prose(i, r.choice([20, 20, 35, 50, 64, 130])) for i in range(90)]
+    d = docs(spark, texts)
+    rows = packing.best_fit(d, capacity=64, group_rows=25).collect()
+    size = {x.doc_id: len(x.text.split()) for x in d.collect()}
+    source = {x.doc_id: x.source for x in d.collect()}
+    groups = {}
+    for x in rows:
+        groups.setdefault(x.bin >> 32, []).append(x)
+    assert len(groups) == 4 and sum(x.n_words for x in rows) == sum(size.values())
+    for mine in groups.values():
+        rests = sorted((x for x in mine if x.n_words < 64), key=lambda x: (-x.n_words, x.doc_id))
+        want = brute_pack([x.n_words for x in rests], packing.bits([source[x.doc_id] for x in rests], [None] * len(rests)), 64)
+        assert [x.bin & 0xFFFFFFFF for x in rests] == want
+
+
 # ---------------------------------------------------------------- 2
 def test_resampling_weights(spark):
     good, bad = [prose(1, 60) for _ in range(1)], ["!! %% !! %%"]
@@ -400,6 +418,15 @@ def test_trees_are_monotone_and_flat():
     assert np.allclose(trees.score(base[:20]), [trees.base + sum(walk(b, k) for k in trees.root) for b in base[:20]])
 
 
+def test_rules_take_the_lowest_of_disagreeing_labels(spark):
+    good, bad = [prose(i, 60) for i in range(40)], ["$$$ !!! ### " * 20 + str(i) for i in range(40)]
+    d = docs(spark, good + bad)
+    clean = [(i, int(i < 40), 0) for i in range(80)]
+    more = [(i, 1, 0) for i in range(40, 80)]  # also called good: the lowest counts
+    one, two = ({r.doc_id for r in rules.apply_rules(d, labels(spark, x)).collect()} for x in (clean, clean + more))
+    assert one == two and one == set(range(40))
+
+
 def test_rules_heldout(spark, sf):
     d, lab = (spark.read.parquet(f"{sf.replace('0.001', '0.01')}/{t}.parquet") for t in ("documents", "labels"))
     fit, held = lab.where("doc_id % 2 = 0"), lab.where("doc_id % 2 = 1")
