@@ -9,11 +9,9 @@ and text hash. Empty tables give an empty result; without labels the first stage
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
-from edgetile.iterate import drop, shared_dir
+from edgetile.iterate import drop, scratch
 from edgetile.llm import importance, jaccard, lines, packing, pii
 from edgetile.llm.common import load
 
@@ -51,7 +49,7 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents")
-    folder = f"{shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
+    folder = scratch(spark, "pipeline")
     for k, (name, stage) in enumerate(STAGES):
         path = f"{folder}/{k}-{name}"
         stage(spark, docs, sf_dir).write.parquet(path)

@@ -24,8 +24,20 @@ def shared_dir(spark: SparkSession) -> str:
     return known
 
 
+#: Folders that scratch() named in this process, for clear().
+MADE: list[str] = []
+
+
 def scratch(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    MADE.append(path)
+    return path
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all tables that this process wrote to the shared folder: once the results of its queries are stored or read."""
+    while MADE:
+        drop(spark, MADE.pop())
 
 
 def cut(df: DataFrame) -> DataFrame:
