@@ -3,12 +3,11 @@
 from __future__ import annotations
 
 import math
-import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..iterate import drop, shared_dir
+from ..iterate import drop, scratch
 from ..shipping import ship
 
 P = "_et_"  # prefix of every internal column: user columns never clash with it
@@ -27,7 +26,7 @@ def map_arrow(df: DataFrame, function, schema) -> DataFrame:
 def written(df: DataFrame, columns: list[str] | None = None) -> DataFrame:
     """Cut the lineage: write df as Parquet under the shared folder and read it back with its own schema."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
+    path = scratch(spark, "t")
     (df if columns is None else df.select(*columns)).write.parquet(path)
     return spark.read.schema(df.schema if columns is None else df.select(*columns).schema).parquet(path)
 

@@ -21,7 +21,6 @@ an empty table gives an empty one; extra columns are not read. There is no norma
 from __future__ import annotations
 
 import heapq
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,8 +29,9 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..iterate import scratch
 from . import texts as X
-from .common import map_arrow, partitions_for, shared_dir, written
+from .common import map_arrow, partitions_for, written
 
 SPACE = "▁"
 UNIGRAM, BPE = 1, 2
@@ -435,7 +435,7 @@ def encode(docs: DataFrame, model: Model, scanned: bool = False, block_bytes: in
             yield from emitted(at, held)
 
     found = _keyed(map_arrow(rows.select("t", "p"), find, "p int, u string"))
-    path = f"{shared_dir(spark)}/units-{uuid.uuid4().hex}"
+    path = scratch(spark, "units")
     coded = encode_units(found, model).select(F.explode("at").alias("p"), "u", "ids")
     coded.repartition(min(blocks, int(spark.conf.get("spark.sql.shuffle.partitions"))), "p").write.partitionBy("p").option("compression", "zstd").parquet(path)
     bytes_of = model.bytes_of() if round_trip else None
