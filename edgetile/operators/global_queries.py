@@ -83,7 +83,7 @@ def _tile_pagerank(g: Graph, damping: float, tol: float | None, max_iter: int, d
     share = (F.col("rank") / F.col("out")).alias("share")
     state, path = sr.write_vector(nodes.select("nid", "out", F.lit(1.0 / n if n else 0.0).alias("rank")).select("*", share))
     for _ in range(max_iter if n else 0):
-        moved = sr.tile_mxv(g, path, sr.PLUS_TIMES, True, unit=not weighted, columns=("share",)).select("nid", F.col("share").alias("in"))
+        moved = sr.tile_mxv(g, (state, path), sr.PLUS_TIMES, True, unit=not weighted, columns=("share",)).select("nid", F.col("share").alias("in"))
         base = state.select("nid", "out").join(moved, "nid", "left")
         value = F.lit((1 - damping) / n) + damping * F.coalesce("in", F.lit(0.0))
         if dangling == "uniform":
@@ -207,8 +207,8 @@ def _sketched(g: Graph, masks: int, direction: str, max_rounds: int) -> tuple[Da
         ways = {"out": [False], "in": [True], "both": [False, True]}[direction]
 
         def near(state: DataFrame) -> DataFrame:
-            path = sr.write_vector(state)[1]
-            parts = [sr.tile_mxv(g, path, sr.BIT_OR, way, columns=tuple(names)) for way in ways]
+            vector = sr.write_vector(state)
+            parts = [sr.tile_mxv(g, vector, sr.BIT_OR, way, columns=tuple(names)) for way in ways]
             return parts[0] if len(parts) == 1 else parts[0].union(parts[1]).groupBy("nid").agg(*[F.bit_or(m).alias(m) for m in names])
 
     nodes = g.nodes() if g.store is None or g.node_table is not None else sr.profile(g).select("nid")
@@ -315,7 +315,7 @@ def tile_components(g: Graph, max_rounds: int = 200) -> DataFrame:
     state, path = sr.write_vector(nodes.select("nid", F.col("nid").alias("parent"), F.col("nid").alias("top")))
     spark = g.store.spark
     for _ in range(max_rounds):
-        met = sr.tile_mxv(g, path, sr.MIN_LABEL, False, columns=("top",)).union(sr.tile_mxv(g, path, sr.MIN_LABEL, True, columns=("top",)))
+        met = sr.tile_mxv(g, (state, path), sr.MIN_LABEL, False, columns=("top",)).union(sr.tile_mxv(g, (state, path), sr.MIN_LABEL, True, columns=("top",)))
         seen = cut(state.join(met.groupBy("nid").agg(F.min("top").alias("met")), "nid", "left"))
         hook = seen.where("met IS NOT NULL").groupBy(F.col("parent").alias("nid")).agg(F.min("met").alias("hook"))
         low = F.least("parent", "top", F.coalesce("met", "top"), F.coalesce("hook", "top"))

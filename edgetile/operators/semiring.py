@@ -105,16 +105,16 @@ def _folded(keys: list[np.ndarray], values: list[np.ndarray], fold: np.ufunc) ->
 BLOCK_COLUMNS = ["p", "q", "l_p", "l_q", "m", "codec", "payload", "weights"]
 
 
-def tile_mxv(graph: Graph, vector: DataFrame | str, semiring: Semiring = PLUS_TIMES, transpose: bool = False, unit: bool = False, columns: tuple[str, ...] = ("val",), batch: bool = False) -> DataFrame:
+def tile_mxv(graph: Graph, vector: DataFrame | tuple[DataFrame, str], semiring: Semiring = PLUS_TIMES, transpose: bool = False, unit: bool = False, columns: tuple[str, ...] = ("val",), batch: bool = False) -> DataFrame:
     """mxv on the store without moving a tile: tasks decode tiles where they read them, look the vector up in its files (see write_vector) and
-    fold their products by node, so that only partial results are shuffled. vector: a table, or the folder of a written one. unit: all
+    fold their products by node, so that only partial results are shuffled. vector: a table, or what write_vector gave of one. unit: all
     weights count 1; columns: several value columns at once; batch: with qid (integers). Null entries are absent."""
     store = graph.store
     if semiring.product is None or semiring.fold is None:
         raise ValueError("a semiring on tiles needs product and fold")
     ship(store.spark)
-    path = vector if isinstance(vector, str) else write_vector(vector)[1]
-    kinds = dict(store.spark.read.parquet(path).dtypes)
+    table, path = write_vector(vector) if isinstance(vector, DataFrame) else vector
+    kinds = dict(table.dtypes)
     keys = ["qid"] if batch else []
     out_kinds = ["double" if semiring.weighted else kinds[c] for c in columns]
     width, width_dst, product, fold = store.manifest["width"], store.manifest["width_dst"], semiring.product, semiring.fold

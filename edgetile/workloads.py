@@ -160,7 +160,7 @@ def w6_task_scaling(spark: SparkSession, d: str) -> DataFrame:
     blocks_ = s.blocks()
     size = store.disk_bytes(spark, f"{s.path}/tiles")
     ones = spark.range(3**k).select(F.col("id").alias("nid"), F.lit(1.0).alias("val"))
-    path = semiring.write_vector(ones)[1]
+    vector = semiring.write_vector(ones)
     for tasks in (1, 2, 4, 8):
 
         class Limited(store.Store):
@@ -168,7 +168,7 @@ def w6_task_scaling(spark: SparkSession, d: str) -> DataFrame:
                 return blocks_.coalesce(tasks)
 
         g = Graph(None, 3**k, None, Limited(spark, s.path, s.manifest))
-        took = min(seconds(lambda g=g: semiring.tile_mxv(g, path, semiring.PLUS_TIMES, True)) for _ in range(2))
+        took = min(seconds(lambda g=g: semiring.tile_mxv(g, vector, semiring.PLUS_TIMES, True)) for _ in range(2))
         points.append((tasks, 7**k, size, took))
     df = spark.createDataFrame(points, "tasks int, edges bigint, bytes bigint, seconds double")
     one = df.where("tasks = 1").select(F.col("seconds").alias("one"))

@@ -249,3 +249,67 @@ def test_storage_shape(spark, sf):
     assert r["kron"] == 34447 and r["kron"] < r["kron_permuted"] and r["kron"] < r["uniform"]
     d = [x.gamma_bits_per_edge for x in workloads.w2_density(spark, sf).orderBy("density").collect()]
     assert d == sorted(d, reverse=True)
+
+
+# ---------------------------------------------------------------- tiles stay where they are
+def _plan(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_no_exchange_carries_a_tile(spark, tmp_path):
+    s = store.write(synth.kron(spark, 4), str(tmp_path / "s"), 81, 9, files=9)
+    g = Graph(None, 81, None, s)
+    v = spark.range(81).select(F.col("id").alias("nid"), F.lit(1.0).alias("val"))
+    for plan in (_plan(semiring.tile_mxv(g, v)), _plan(semiring.profile(g))):
+        exchanges = [line for line in plan.splitlines() if "Exchange" in line]
+        assert len(exchanges) == 1 and "hashpartitioning(nid" in exchanges[0]
+        below = plan[plan.index("Exchange") :]
+        assert "MapInArrow" in below and "payload" not in exchanges[0]
+
+
+def test_products_on_tiles_equal_those_on_edges(spark, tmp_path):
+    r = __import__("random").Random(3)
+    rows = [(r.randrange(60), r.randrange(60), float(r.randint(1, 9)) if r.random() < 0.5 else 0.5) for _ in range(400)]
+    e = spark.createDataFrame([(*k, w) for k, w in sorted({(a, b): w for a, b, w in rows}.items())], "src bigint, dst bigint, weight double")
+    s = store.write(e, str(tmp_path / "s"), 60, 7, files=9, max_edges_per_tile=3)
+    assert s.blocks().groupBy("p", "q", "chunk").count().where("count > 1").isEmpty() and s.blocks().agg(F.max("m")).first()[0] == 3
+    g = Graph(None, 60, None, s)
+    assert ids(s.edges(), "src", "dst", "weight") == ids(e, "src", "dst", "weight")
+    v = spark.createDataFrame([(q, n, float(n % 7 + q)) for q in (1, 2) for n in range(0, 60, 2)], "qid bigint, nid bigint, val double")
+    for ring in (semiring.PLUS_TIMES, semiring.MIN_PLUS, semiring.MIN_LABEL):
+        for way in (False, True):
+            a = {(x.qid, x.nid): round(x.val, 9) for x in semiring.tile_mxv(g, v, ring, way, batch=True).collect()}
+            b = {(x.qid, x.nid): round(x.val, 9) for x in semiring.mxv(e, v, ring, way).collect()}
+            assert a == b
+    empty = semiring.tile_mxv(g, v.where("nid < 0").drop("qid"))
+    assert empty.count() == 0
+    with pytest.raises(ValueError):
+        semiring.tile_mxv(g, v.drop("qid"), semiring.Semiring(lambda w, x: w * x, F.max, lambda a, b: b, 0.0))
+
+
+def test_components_on_tiles(spark, tmp_path):
+    r = __import__("random").Random(8)
+    pairs = {(a, a + 1) for a in range(0, 60) if a % 13} | {(r.randrange(100, 160), r.randrange(100, 160)) for _ in range(25)} | {(170, 170)}
+    e = spark.createDataFrame(sorted(pairs), "src bigint, dst bigint").withColumn("weight", F.lit(1.0))
+    s = store.write(e, str(tmp_path / "s"), 200, 16, files=4)
+    assert ids(gq.components(Graph(None, 200, None, s)), "nid", "label") == ids(gq.components(Graph(e)), "nid", "label")
+    nodes = spark.range(200).withColumnRenamed("id", "nid")
+    assert ids(gq.components(Graph(None, 200, nodes, s)), "nid", "label") == ids(gq.components(Graph(e, node_table=nodes)), "nid", "label")
+
+
+def test_selection_names_no_nodes(spark, tmp_path):
+    """A set of many nodes becomes grid rows and columns; few blocks are named, many are not."""
+    s = store.write(synth.kron(spark, 5), str(tmp_path / "s"), 243, 3, files=9)
+    at = select.places(s.manifest, spark.range(0, 81).withColumnRenamed("id", "nid"))
+    assert at["gr"] == [0] and at["gc"] == [0] and at["p"] == list(range(27))
+    plan = _plan(s.blocks("induced", places=at))
+    assert "PartitionFilters" in plan and len(s.edges("induced", places=at).collect()) == 7**4
+    at = select.places(s.manifest | {"width": 1, "width_dst": 1, "rows_per_grid": 81, "cols_per_grid": 81}, spark.range(0, 5000).withColumnRenamed("id", "nid"))
+    assert at["p"] is None and at["q"] is None and len(at["gr"]) == 62
+    assert select.predicate(s.manifest, "out", at=at)[1] is None
+
+
+def test_edges_are_filtered_in_the_decoder(spark, tmp_path):
+    s = store.write(synth.kron(spark, 3), str(tmp_path / "s"), 27, 27, files=1)
+    assert {r.src for r in s.edges("out", [4]).collect()} == {4}
+    assert all(4 in (r.src, r.dst) for r in s.edges("both", [4]).collect())
