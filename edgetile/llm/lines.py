@@ -1,4 +1,8 @@
-"""Line dedup by spans of lines.
+"""Line dedup by winnowed line k-grams.
+
+Winnowing over k-grams in windows of w of them finds every match of t = w + k - 1 lines. The matches to be found here are as short as a k-gram of `window`
+lines (t = k), so w is 1 and every k-gram is its window's minimum and a fingerprint. (With single lines as k-grams and w = `window`, a minimum that is
+frequent in other contexts meets its first position only, and runs around it are lost.)
 
 A document is the sequence of its non-blank lines, each hashed without the white space at its ends. Every `window` neighbouring lines are a span, and
 so are fewer of `long_chars` characters in all. A span that occurs earlier (order: doc_id, text hash, line) is deleted. What goes are just the lines
