@@ -51,6 +51,9 @@ class Store:
 
 
 GRID_BYTES = 256 << 20
+#: Payload and weights are compressed by the codecs: pages aren't again, and no dictionary stores equal blocks of a file once, which
+#: would make a self-similar graph look smaller than its code.
+PARQUET = {"compression": "none", "parquet.enable.dictionary#payload": "false", "parquet.enable.dictionary#weights": "false"}
 
 
 def write(edges: DataFrame, path: str, n: int, width: int = 1 << 16, codec: str = "gamma", place: str = "grid", files: int | None = None, width_dst: int | None = None, max_edges_per_tile: int = codecs.MOST_EDGES, max_records_per_file: int = 0, extra: dict | None = None) -> Store:
@@ -64,7 +67,7 @@ def write(edges: DataFrame, path: str, n: int, width: int = 1 << 16, codec: str
     k, kd = -(-n // width), -(-n // wd)
     gr, gc = blocks.placement(place, max(k, kd), files)
     tiles = blocks.tile(edges, n, width, n, wd).withColumns({"gr": gr, "gc": gc})
-    writer = codecs.encode(tiles, codec, most=max_edges_per_tile).write.partitionBy("gr", "gc").option("compression", "none").option("maxRecordsPerFile", max_records_per_file)
+    writer = codecs.encode(tiles, codec, most=max_edges_per_tile).write.partitionBy("gr", "gc").options(**PARQUET).option("maxRecordsPerFile", max_records_per_file)
     writer.parquet(f"{path}/tiles")
     side = max(k, kd)
     rows_per = {"grid": -(-side // max(1, math.isqrt(files))), "horizontal": -(-side // files), "vertical": side}[place]

@@ -109,7 +109,7 @@ def maintain(stream: DataFrame, path: str, checkpoint: str, n: int | None = None
         tiles = blocks.tile(e.where(good), manifest["n"], manifest["width"], manifest["n"], manifest["width_dst"])
         gr, gc = F.floor(F.col("p") / manifest["rows_per_grid"]).cast("long"), F.floor(F.col("q") / manifest["cols_per_grid"]).cast("long")
         coded = codecs.encode(tiles.withColumns({"gr": gr, "gc": gc}), manifest["codec"])
-        coded.write.mode("overwrite").partitionBy("gr", "gc").option("compression", "none").parquet(f"{path}/delta/batch={number}")
+        coded.write.mode("overwrite").partitionBy("gr", "gc").options(**store.PARQUET).parquet(f"{path}/delta/batch={number}")
 
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
@@ -141,7 +141,7 @@ def compact(spark: SparkSession, path: str) -> DataFrame:
         tiles = blocks.tile(merged, m["n"], m["width"], m["n"], m["width_dst"])
         gr, gc = F.floor(F.col("p") / m["rows_per_grid"]).cast("long"), F.floor(F.col("q") / m["cols_per_grid"]).cast("long")
         staged = cut(codecs.encode(tiles.withColumns({"gr": gr, "gc": gc}), m["codec"]))
-        staged.repartitionByRange("gr", "gc", "p", "q").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("gr", "gc").option("compression", "none").parquet(f"{path}/tiles")
+        staged.repartitionByRange("gr", "gc", "p", "q").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("gr", "gc").options(**store.PARQUET).parquet(f"{path}/tiles")
         for b in batches:
             drop(spark, f"{path}/delta/batch={b}")
         store.save(spark, path, m | store.totals(spark, path))

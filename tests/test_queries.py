@@ -313,3 +313,11 @@ def test_edges_are_filtered_in_the_decoder(spark, tmp_path):
     s = store.write(synth.kron(spark, 3), str(tmp_path / "s"), 27, 27, files=1)
     assert {r.src for r in s.edges("out", [4]).collect()} == {4}
     assert all(4 in (r.src, r.dst) for r in s.edges("both", [4]).collect())
+
+
+def test_equal_blocks_are_stored_each(spark, tmp_path):
+    """The blocks of a Kronecker graph are alike: the files hold every one, so bytes on disk are never below those of the codes."""
+    s = store.write(synth.kron(spark, 7), str(tmp_path / "s"), 3**7, 729, files=1)
+    assert s.blocks().count() == 7 and s.blocks().select("payload").distinct().count() == 1
+    r = cost.stored(Graph(None, 3**7, None, s)).first()
+    assert r.meta_bytes > 0 and r.file_bytes > r.payload_bytes
