@@ -531,6 +531,68 @@ def test_jaccard_of_a_large_group_in_squares(spark, monkeypatch):
     assert jaccard.depth_for(1000, 200) == 3 and jaccard.depth_for(10**9, 200) == 5
 
 
+def linked_by_hand(rows):
+    """{row number: (members of its class, links)} of (doc_id, text) rows by brute force."""
+    sets = [grams(t) for _, t in rows]
+    near = [[j for j, b in enumerate(sets) if j != i and a and b and len(a & b) / len(a | b) >= jaccard.THRESHOLD] for i, a in enumerate(sets)]
+    out = {}
+    for i in range(len(rows)):
+        seen, todo = {i}, [i]
+        while todo:
+            todo += [j for j in near[todo.pop()] if j not in seen and not seen.add(j)]
+        out[i] = (seen, len(near[i]))
+    return out
+
+
+def test_jaccard_query_has_a_row_a_document(spark, tmp_path, monkeypatch):
+    """The query's rows follow the documents, not the pairs, in a group of copies and near copies; classes and links are those of brute force."""
+    words = prose(1, 60).split()
+    texts = [" ".join(w for k, w in enumerate(words) if k != i % 40) for i in range(60)] + [prose(100 + i, 60) for i in range(20)] + [prose(100, 60)] * 3 + [None, "", "..."]
+    docs(spark, texts).write.parquet(f"{tmp_path}/documents.parquet")
+    want = linked_by_hand(list(enumerate(texts)))
+    expected = sorted((i, min(c) if grams(texts[i]) else None, n) for i, (c, n) in want.items())
+    assert sum(n for _, _, n in expected) > 20 * len(texts)
+    for side, block, grams_ in ((jaccard.SIDE, jaccard.BLOCK, jaccard.GRAMS), (4, 7, 10**6), (4, 1000, 300)):
+        for name, x in (("SIDE", side), ("BLOCK", block), ("GRAMS", grams_)):
+            monkeypatch.setattr(jaccard, name, x)
+        assert sorted(map(tuple, queries.op8_ngram_jaccard_join(spark, str(tmp_path)).collect())) == expected
+
+
+def test_jaccard_links_are_counted_once(spark):
+    """Sets in several groups together; nodes split to the last level."""
+    texts = near_texts(2)
+    want = linked_by_hand(list(enumerate(texts)))
+    for small in (2, 200):
+        got = {r.doc_id: r for r in jaccard.linked(docs(spark, texts), small=small).collect()}
+        assert len(got) == len(texts) and all(got[i].links <= want[i][1] for i in got)
+        assert sum(r.links for r in got.values()) >= 0.95 * sum(n for _, n in want.values())
+        assert all(got[got[i].class_id].doc_id in want[i][0] for i in got if grams(texts[i]))
+
+
+def test_jaccard_classes_of_awkward_ids(spark):
+    """Rows are documents whatever their ids: repeated ids, null ids, repeated rows, and rows without words."""
+    a, b, c = prose(1), prose(2), prose(3)
+    rows = [(1, a), (1, b), (2, a + " more"), (None, b), (None, c), (None, c), (3, None), (3, "-"), (4, prose(4)), (4, prose(4))]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [tuple(r) for r in jaccard.linked(d).collect()]
+    assert len(got) == len(rows) and sorted(x for x in got if x[0] == 3) == [(3, None, 0)] * 2
+    assert (2, 2, 1) in got and (1, 2, 1) in got and got.count((4, 4, 1)) == 2
+    rest = [x for x in got if x[1] is not None and x[1] < 0]
+    assert sorted((x[0] is None, x[2]) for x in rest) == [(False, 1), (True, 1), (True, 1), (True, 1)] and len({x[1] for x in rest}) == 2
+    assert jaccard.linked(d.limit(0)).count() == 0
+
+
+def test_jaccard_counts_of_common_elements():
+    r = np.random.default_rng(0)
+    draw = lambda: [np.unique(r.integers(0, r.choice([5, 50, 3000]), r.integers(1, 40)).astype(np.uint64)) for _ in range(r.integers(1, 60))]
+    for k in range(40):
+        x = draw()
+        y = x if k % 2 else draw()
+        got, want = jaccard.common(x, y), np.array([[len({*u.tolist()} & {*v.tolist()}) for v in y] for u in x])
+        off = ~np.eye(len(x), dtype=bool) if k % 2 else np.ones(want.shape, bool)  # of a set with itself nothing is asked
+        assert (got[off] == want[off]).all()
+
+
 def test_repeats():
     assert jaccard.repeats_for(1, 0.9) == math.ceil(math.log(0.1) / math.log(math.exp(-1)))
 
