@@ -215,7 +215,7 @@ def stream_degree(spark, d):
 
 @query("SELECT DISTINCT event_id, user_id, event_type FROM events")
 def stream_dedup(spark, d):
-    return feed.drain(feed.dedup(feed.events(spark, d))).select("event_id", "user_id", "event_type")
+    return feed.drain(feed.dedup(feed.events(spark, d).select("event_id", "ts", "user_id", "event_type"))).select("event_id", "user_id", "event_type")
 
 
 @query("SELECT event_id, user_id * 8 + 5 AS src, dense_rank() OVER (ORDER BY user_id) - 1 AS src_nid FROM events")

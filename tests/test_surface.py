@@ -43,6 +43,12 @@ def test_streams(spark, sf):
     assert feed.drain(feed.sessions(feed.events(spark, sf)), "complete").agg(F.sum("events")).first()[0] == n
 
 
+def test_dedup_is_drained_to_files(spark, sf):
+    """Rows of a drained stream are in files of the shared folder, not in the driver."""
+    got = feed.drain(feed.dedup(feed.events(spark, sf)))
+    assert got.inputFiles() and got.select("event_id").distinct().count() == graphs.load(spark, sf, "events").count()
+
+
 def test_store_upkeep(spark, sf, tmp_path):
     q = feed.maintain(feed.edges(spark, sf), str(tmp_path / "s"), str(tmp_path / "c"), n=2000)
     q.awaitTermination()
