@@ -49,6 +49,12 @@ def test_dedup_is_drained_to_files(spark, sf):
     assert got.inputFiles() and got.select("event_id").distinct().count() == graphs.load(spark, sf, "events").count()
 
 
+def test_enriched_stream_is_drained_to_files(spark, sf):
+    node_map = graphs.load(spark, sf, "events").select((F.col("user_id") * 8 + 5).alias("ext"), F.col("user_id").alias("nid")).distinct()
+    got = feed.drain(feed.enrich(feed.edges(spark, sf), node_map))
+    assert got.inputFiles() and got.where("src_nid * 8 + 5 = src").count() == graphs.load(spark, sf, "events").count()
+
+
 def test_store_upkeep(spark, sf, tmp_path):
     q = feed.maintain(feed.edges(spark, sf), str(tmp_path / "s"), str(tmp_path / "c"), n=2000)
     q.awaitTermination()
