@@ -55,6 +55,11 @@ def test_enriched_stream_is_drained_to_files(spark, sf):
     assert got.inputFiles() and got.where("src_nid * 8 + 5 = src").count() == graphs.load(spark, sf, "events").count()
 
 
+def test_sessions_are_drained_to_files(spark, sf):
+    got = feed.drain(feed.sessions(feed.events(spark, sf)), "complete")
+    assert got.inputFiles() and got.agg(F.sum("events")).first()[0] == graphs.load(spark, sf, "events").count()
+
+
 def test_store_upkeep(spark, sf, tmp_path):
     q = feed.maintain(feed.edges(spark, sf), str(tmp_path / "s"), str(tmp_path / "c"), n=2000)
     q.awaitTermination()
