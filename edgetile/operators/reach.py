@@ -1,9 +1,9 @@
-"""How many nodes each node reaches at each distance. Weak components that fit one task are searched in whole arrays, 64 targets at a time,
-without a Spark round a step; larger ones by joins, a round a step."""
+"""How many nodes each node reaches at each distance, counted or sketched. Weak components that fit one task are searched in whole arrays (64 targets at a
+time, or masks of all nodes), without a Spark round a step; larger ones by joins, a round a step."""
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -54,26 +54,87 @@ def levels(label: np.ndarray, u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray,
     return nodes[i], h, c
 
 
-def _search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """levels() over rows (label, u, v) sorted by label, whole components at a time."""
-
-    def found(columns: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-        a, h, c = levels(*columns)
-        for k in range(0, len(a), 1 << 18):
-            yield pa.RecordBatch.from_arrays([pa.array(a[k : k + (1 << 18)]), pa.array(h[k : k + (1 << 18)].astype(np.int32)), pa.array(c[k : k + (1 << 18)])], names=["a", "h", "c"])
-
+def _whole(batches: Iterator[pa.RecordBatch], arrays: Callable[[pa.RecordBatch], list[np.ndarray]], together: int) -> Iterator[list[np.ndarray]]:
+    """The columns of rows sorted by their first, whole components at a time."""
     held, rows = [], 0
     for batch in batches:
-        held.append([x.to_numpy(zero_copy_only=False) for x in batch.columns])
+        held.append(arrays(batch))
         rows += batch.num_rows
-        if rows >= TOGETHER:
+        if rows >= together:
             columns = [np.concatenate(x) for x in zip(*held)]
             last = int(np.searchsorted(columns[0], columns[0][-1]))  # the last component may go on
             if last:
-                yield from found([x[:last] for x in columns])
+                yield [x[:last] for x in columns]
             held, rows = [[x[last:] for x in columns]], len(columns[0]) - last
     if rows:
-        yield from found([np.concatenate(x) for x in zip(*held)])
+        yield [np.concatenate(x) for x in zip(*held)]
+
+
+def _search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """levels() over rows (label, u, v) sorted by label."""
+    for columns in _whole(batches, lambda b: [x.to_numpy(zero_copy_only=False) for x in b.columns], TOGETHER):
+        a, h, c = levels(*columns)
+        for k in range(0, len(a), 1 << 18):
+            yield pa.RecordBatch.from_arrays([pa.array(a[k : k + (1 << 18)]), pa.array(h[k : k + (1 << 18)].astype(np.int32)), pa.array(c[k : k + (1 << 18)])], names=["a", "h", "c"])
+
+
+def sketched(u: np.ndarray, v: np.ndarray, bits: np.ndarray, quantile: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(node, radius, ones) by masks ORed along the edges u -> v, a round a step, until none changes. A row with v = u brings the node's masks in bits. ones: lowest
+    ones of the node's last masks, from which follows how many nodes it reaches."""
+    own = np.flatnonzero(u == v)
+    own = own[np.argsort(u[own])]
+    nodes, mask = u[own], bits[own]
+    inside = (u != v) & np.isin(u, nodes) & np.isin(v, nodes)
+    a, b = (np.searchsorted(nodes, x[inside]) for x in (u, v))
+    by = np.argsort(b, kind="stable")
+    into = a[by]
+    size = np.bincount(b, minlength=len(nodes))
+    first = np.cumsum(size) - size
+
+    def ones(m: np.ndarray) -> np.ndarray:
+        low = ~m & (m + np.uint64(1))  # the lowest bit that is not set
+        return np.bitwise_count(low - np.uint64(1)).sum(axis=1, dtype=np.int64)
+
+    near = lambda x: np.power(2.0, x / mask.shape[1]) / 0.77351
+    steps = [(np.arange(len(nodes)), 0, ones(mask))]
+    active, h = np.arange(len(nodes)), 0
+    while len(active):
+        h += 1
+        to = into[slices(first[active], size[active])]
+        got = np.repeat(mask[active], size[active], axis=0)
+        order = np.argsort(to, kind="stable")
+        to, got = to[order], got[order]
+        start = np.flatnonzero(np.diff(to, prepend=-1))
+        met = to[start]
+        new = mask[met] | (np.bitwise_or.reduceat(got, start, axis=0) if len(start) else got)
+        moved = (new != mask[met]).any(axis=1)
+        active = met[moved]
+        mask[active] = new[moved]
+        if len(active):
+            steps.append((active, h, ones(mask[active])))
+    last = ones(mask)
+    radius = np.zeros(len(nodes), np.int32)
+    for i, h, s in reversed(steps):  # sizes only grow: the first step that is large enough is written last
+        enough = near(s) >= quantile * near(last[i])
+        radius[i[enough]] = h
+    return nodes, radius, last
+
+
+def _search_masks(masks: int, quantile: float) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """sketched() over rows (label, u, v, bits) sorted by label; bits: the masks as longs, null for an edge."""
+
+    def arrays(b: pa.RecordBatch) -> list[np.ndarray]:
+        bits = np.zeros((b.num_rows, masks), np.uint64)
+        held = np.asarray(b.column(3).is_valid())
+        if held.any():
+            bits[held] = b.column(3).drop_null().flatten().to_numpy().view(np.uint64).reshape(-1, masks)
+        return [*(x.to_numpy(zero_copy_only=False) for x in b.columns[:3]), bits]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, u, v, bits in _whole(batches, arrays, TOGETHER):
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in sketched(u, v, bits, quantile)], names=["nid", "radius", "ones"])
+
+    return run
 
 
 def _rounds(nodes: DataFrame, step: DataFrame) -> DataFrame:
@@ -95,16 +156,21 @@ def _rounds(nodes: DataFrame, step: DataFrame) -> DataFrame:
     return out
 
 
-def counts(nodes: DataFrame, step: DataFrame, most_nodes: int = MOST_NODES, most_edges: int = MOST_EDGES) -> DataFrame:
-    """(a, h, c): c nodes are h steps from a, for each a of nodes (nid), itself at h = 0. step: distinct (u, v) without loops. Written."""
+def components(step: DataFrame, most_nodes: int, most_edges: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(nid, label), (label, u, v) and the labels of weak components too large for a task. Written."""
     from .global_queries import star_components
 
     ship(step.sparkSession)
-    nodes = cut(nodes.select(F.col("nid").cast("long").alias("nid")).distinct())
     label = cut(star_components(step.select(F.col("u").alias("src"), F.col("v").alias("dst"))))
     marked = cut(step.join(label, F.col("u") == F.col("nid")).select("label", "u", "v"))
     large = label.groupBy("label").agg(F.count("*").alias("n")).join(marked.groupBy("label").agg(F.count("*").alias("m")), "label").where((F.col("n") > most_nodes) | (F.col("m") > most_edges)).select("label")
-    large = cut(large)
+    return label, marked, cut(large)
+
+
+def counts(nodes: DataFrame, step: DataFrame, most_nodes: int = MOST_NODES, most_edges: int = MOST_EDGES) -> DataFrame:
+    """(a, h, c): c nodes are h steps from a, for each a of nodes (nid), itself at h = 0. step: distinct (u, v) without loops. Written."""
+    nodes = cut(nodes.select(F.col("nid").cast("long").alias("nid")).distinct())
+    _, marked, large = components(step, most_nodes, most_edges)
     small = marked.join(large, "label", "left_anti").repartition("label").sortWithinPartitions("label")
     found = small.mapInArrow(_search, "a bigint, h int, c bigint").groupBy("a", "h").agg(F.sum("c").alias("c"))
     found = found.join(nodes, F.col("a") == F.col("nid"), "left_semi")
@@ -114,3 +180,18 @@ def counts(nodes: DataFrame, step: DataFrame, most_nodes: int = MOST_NODES, most
         rest = cut(marked.join(large, "label", "left_semi").select("u", "v"))
         every = every.union(_rounds(nodes.join(rest, F.col("nid") == F.col("u"), "left_semi"), rest))
     return cut(every)
+
+
+def sketch(state: DataFrame, step: DataFrame, quantile: float, rest: Callable[[DataFrame, DataFrame], DataFrame], most_nodes: int = MOST_NODES, most_edges: int = MOST_EDGES >> 3) -> DataFrame:
+    """(nid, radius, reach) of all nodes of state (nid and masks) over step (u, v), distinct and without loops. rest does the same for the nodes and
+    edges of components that are too large for a task, where each edge carries a node's masks."""
+    names = [c for c in state.columns if c != "nid"]
+    label, marked, large = components(step, most_nodes, most_edges)
+    held = cut(state.join(label, "nid", "left").withColumn("label", F.coalesce("label", "nid")))  # a node without edges stands for itself
+    rows = held.select("label", F.col("nid").alias("u"), F.col("nid").alias("v"), F.array(*names).alias("bits"))
+    rows = rows.union(marked.select("label", "u", "v", F.lit(None).cast("array<bigint>"))).join(large, "label", "left_anti")
+    small = rows.repartition("label").sortWithinPartitions("label").mapInArrow(_search_masks(len(names), quantile), "nid bigint, radius int, ones bigint")
+    small = small.select("nid", "radius", (F.pow(F.lit(2.0), F.col("ones") / len(names)) / 0.77351).alias("reach"))
+    if large.isEmpty():
+        return small
+    return small.union(rest(cut(held.join(large, "label", "left_semi").select("nid", *names)), cut(marked.join(large, "label", "left_semi").select("u", "v"))))
